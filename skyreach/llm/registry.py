@@ -1,9 +1,10 @@
 """Queries of this subpackage, and their SQL where SQL can express them."""
 
-from skyreach.llm import q_chat, q_winnow
+from skyreach.llm import q_chat, q_pii, q_winnow
 
 QUERIES = {
     "op1_chat_format": q_chat.op1_chat_format,
+    "op3_pii": q_pii.op3_pii,
     "op4_decontaminate": q_winnow.op4_decontaminate,
 }
 

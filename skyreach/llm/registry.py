@@ -1,11 +1,12 @@
 """Queries of this subpackage, and their SQL where SQL can express them."""
 
-from skyreach.llm import q_chat, q_jaccard, q_pii, q_winnow
+from skyreach.llm import q_chat, q_jaccard, q_pii, q_shards, q_winnow
 
 QUERIES = {
     "op1_chat_format": q_chat.op1_chat_format,
     "op3_pii": q_pii.op3_pii,
     "op4_decontaminate": q_winnow.op4_decontaminate,
+    "op5_shard": q_shards.op5_shard,
     "op7_jaccard_join": q_jaccard.op7_jaccard_join,
 }
 

@@ -23,7 +23,7 @@ BITMAP_WORDS = 1024  # of 64 bits
 
 def words_of(text: Column) -> Column:
     """Words of a text; null has none."""
-    return F.filter(F.split(ascii_lower(F.coalesce(text, F.lit(""))), SEPARATORS, -1), lambda w: w != "")
+    return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), SEPARATORS, -1), "")
 
 
 def _kgrams(words: Column, k: int) -> Column:
@@ -44,16 +44,15 @@ def _mark(words: Column, k: int, need: int):
 
 def _selected(hashes: Column, window: int, bitmap: Column | None = None) -> Column:
     """0-based positions of the leftmost minimum of each window, distinct; with a bitmap, of those minima that it has."""
-    last = F.size(hashes) - F.lit(window)
-    starts = F.when(last >= 0, F.sequence(F.lit(1), last + 1)).otherwise(F.array().cast("array<int>"))
-    if bitmap is not None:
-        starts = F.filter(starts, lambda j: _bit(F.array_min(F.slice(hashes, j, window)), bitmap))
+    spots = F.when(F.size(hashes) >= window, F.sequence(F.lit(1), F.size(hashes))).otherwise(F.array().cast("array<int>"))
+    if bitmap is not None:  # first, as it leaves few positions
+        spots = F.filter(spots, lambda i: _bit(F.get(hashes, i - 1), bitmap))
 
-    def place(j: Column) -> Column:
-        w = F.slice(hashes, j, window)
-        return j + F.array_position(w, F.array_min(w)).cast("int") - F.lit(2)
+    def leftmost_of_one(i: Column) -> Column:
+        first, last = F.greatest(i - F.lit(window - 1), F.lit(1)), F.least(i, F.size(hashes) - F.lit(window - 1))
+        return F.exists(F.sequence(first, last), lambda j: F.struct(F.array_min(F.slice(hashes, j, window)), F.array_position(F.slice(hashes, j, window), F.get(hashes, i - 1)).cast("int")) == F.struct(F.get(hashes, i - 1), i - j + 1))
 
-    return F.array_distinct(F.transform(starts, place))
+    return F.transform(F.filter(spots, leftmost_of_one), lambda i: i - 1)
 
 
 def _around(words: Column, p: Column, k: int, reach: int) -> tuple[Column, Column, Column]:

@@ -1,13 +1,15 @@
 """Queries of this subpackage, and their SQL where SQL can express them."""
 
-from skyreach.llm import q_chat, q_jaccard, q_pii, q_shards, q_winnow
+from skyreach.llm import q_chat, q_jaccard, q_pii, q_rules, q_shards, q_weak, q_winnow
 
 QUERIES = {
     "op1_chat_format": q_chat.op1_chat_format,
     "op3_pii": q_pii.op3_pii,
     "op4_decontaminate": q_winnow.op4_decontaminate,
     "op5_shard": q_shards.op5_shard,
+    "op6_quality_rules": q_rules.op6_quality_rules,
     "op7_jaccard_join": q_jaccard.op7_jaccard_join,
+    "op9_quality_classifier": q_weak.op9_quality_classifier,
 }
 
 ORACLE = {

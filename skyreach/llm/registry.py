@@ -1,6 +1,6 @@
 """Queries of this subpackage, and their SQL where SQL can express them."""
 
-from skyreach.llm import q_chat, q_jaccard, q_pii, q_rules, q_shards, q_weak, q_winnow
+from skyreach.llm import q_chat, q_jaccard, q_pieces, q_pii, q_rules, q_shards, q_weak, q_winnow
 
 QUERIES = {
     "op1_chat_format": q_chat.op1_chat_format,
@@ -10,6 +10,7 @@ QUERIES = {
     "op6_quality_rules": q_rules.op6_quality_rules,
     "op7_jaccard_join": q_jaccard.op7_jaccard_join,
     "op9_quality_classifier": q_weak.op9_quality_classifier,
+    "op10_sentencepiece": q_pieces.op10_sentencepiece,
 }
 
 ORACLE = {

@@ -107,14 +107,16 @@ def _terms_beside(text: Column, span: Column, width: int) -> Column:
     return F.concat(placed(left, left_at), placed(right, stop))
 
 
-def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 120, min_support: int = 2, generalise_at: float = 0.9, remove_at: float = 0.98) -> DataFrame:
-    """docs' rows as (doc_id, text, s_email, s_ip, s_card, s_phone, terms), one per input row.
+def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 120, min_support: int = 2, generalise_at: float = 0.9, remove_at: float = 0.98, keep: Column | None = None) -> DataFrame:
+    """docs' rows as (doc_id, text, s_email, s_ip, s_card, s_phone, terms, kept), one per input row.
+
+    kept is the column `keep`, passed through (null if none): a struct of it takes other columns along under any names.
 
     terms: array<struct<start,stop,value,level>>, level 'generalise' or 'remove', sorted, never overlapping a base span.
     A null text is empty; a null id stays null. Repeated rows give repeated rows, and count as often in the statistics.
     Empty tables give no rows. Other columns are ignored.
     """
-    base = base_spans(docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text")), "text")
+    base = base_spans(docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"), (F.lit(None) if keep is None else keep).alias("kept")), "text")
     base = base.withColumn("row_key", row_key("doc_id", "text"))
     every = F.concat(*[F.col(f"s_{kind}") for kind in PATTERNS])
     named = F.concat(*[F.transform(f"s_{kind}", _entity(kind)) for kind in PATTERNS])
@@ -138,7 +140,7 @@ def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width:
     marks = marks.groupBy("doc_id", "row_key").agg(F.array_sort(F.collect_list(F.struct("start", "stop", "value", F.when(F.col("d") >= remove_at, "remove").otherwise("generalise").alias("level")))).alias("terms"))
     marks = settle(marks).withColumnsRenamed({"doc_id": "m_id", "row_key": "m_key"})
     out = base.join(bounded(marks), F.col("doc_id").eqNullSafe(F.col("m_id")) & (F.col("row_key") == F.col("m_key")), "left")
-    return out.select("doc_id", "text", *[f"s_{kind}" for kind in PATTERNS], F.coalesce("terms", F.array().cast("array<struct<start:bigint,stop:bigint,value:string,level:string>>")).alias("terms"))
+    return out.select("doc_id", "text", *[f"s_{kind}" for kind in PATTERNS], F.coalesce("terms", F.array().cast("array<struct<start:bigint,stop:bigint,value:string,level:string>>")).alias("terms"), "kept")
 
 
 def _entity(kind: str):

@@ -114,12 +114,12 @@ def size_class(size: Column) -> Column:
     return F.when(size < EXACT, size).otherwise(F.ceil(size / step).cast("long") * step)
 
 
-def ranked(df: DataFrame, keys: list[str], order: list[str], name: str, per_task: int = 20_000) -> DataFrame:
+def ranked(df: DataFrame, keys: list[str], order: list[str], name: str, per_part: int = 2_000, most_parts: int = 20_000) -> DataFrame:
     """df with a gapless 0-based rank within keys, however many rows share a key.
 
     Rows are dealt by key and hash of the order columns; only counts of such parts are put together. df must be settled.
     """
-    parts = max(1, df.count() // per_task)
+    parts = min(max(1, df.count() // per_part), most_parts)
     dealt = df.withColumn("_part", F.pmod(F.xxhash64(*order), F.lit(parts)))
     sizes = dealt.groupBy(*keys, "_part").agg(F.count("*").alias("_n"))
     before = W.partitionBy(*keys).orderBy("_part").rowsBetween(W.unboundedPreceding, -1)

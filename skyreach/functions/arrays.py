@@ -13,7 +13,18 @@ def skyline_mask(x: np.ndarray, block: int = 512) -> np.ndarray:
     keep = np.zeros(n, bool)
     if n == 0:
         return keep
-    order = np.lexsort([*x.T[::-1], x.astype(np.float64).sum(axis=1)])  # who dominates comes first
+    if x.shape[1] == 2:
+        return _mask_2d(x)
+    at, total = np.arange(n), x.astype(np.float64).sum(axis=1)
+    for _ in range(8 if n > 64 else 0):  # a few strong rows drop most of the others
+        best = x[at[np.argmin(np.where(keep[at], np.inf, total[at]))]]
+        keep[at[(x[at] == best).all(axis=1)]] = True
+        at = at[~((best <= x[at]).all(axis=1) & (best < x[at]).any(axis=1))]
+        if keep[at].all():
+            break
+    keep[:] = False
+    order = at[np.lexsort([*x[at].T[::-1], total[at]])]  # who dominates comes first
+    n = len(order)
     sky = np.empty((0, x.shape[1]), x.dtype)
     for a in range(0, n, block):
         at = order[a : a + block]
@@ -40,6 +51,21 @@ def skyline_mask(x: np.ndarray, block: int = 512) -> np.ndarray:
     return keep
 
 
+def _mask_2d(x: np.ndarray) -> np.ndarray:
+    """By one sort: a row stays if it is lowest among its first coordinate and lower than all before."""
+    order = np.lexsort((x[:, 1], x[:, 0]))
+    a, b = x[order, 0], x[order, 1]
+    starts = np.flatnonzero(np.r_[True, a[1:] != a[:-1]])
+    low = np.minimum.accumulate(b)
+    first = b[starts]
+    good = np.ones(len(starts), bool)
+    good[1:] = first[1:] < low[starts[1:] - 1]
+    group = np.repeat(np.arange(len(starts)), np.diff(np.r_[starts, len(a)]))
+    keep = np.zeros(len(x), bool)
+    keep[order] = good[group] & (b == first[group])
+    return keep
+
+
 def union_volume(points: np.ndarray, bound: np.ndarray) -> float:
     """Volume of the union of the boxes between each point and the bound above it, by slices along the last dimension."""
     p = np.asarray(points, np.float64)

@@ -120,7 +120,8 @@ def reverse_skyline_naive(p: PointSpace, q: DataFrame, early_stop: bool = False,
                     keep[r] = bool(skyline_mask(np.vstack([o, qo]))[-1])
             yield pdf[keep]
 
-    return _result(rows.mapInPandas(run, rows.schema), p)
+    spread = rows.repartition(rows.sparkSession.sparkContext.defaultParallelism * 2, "id")
+    return _result(spread.mapInPandas(run, rows.schema), p)
 
 
 def reverse_skyband(p: PointSpace, q: DataFrame, b: int) -> DataFrame:

@@ -16,12 +16,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 UNITS = re.compile(r" *[^ \x00-\x1f]+|[\x00-\x1f]| +")
-CHUNK_BYTES = 6 << 20
+CHUNK_BYTES = 3 << 19
 
 _B = np.uint64(0x100000001B3)
 _G, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -78,16 +79,44 @@ def load_vocabulary(path: str, alpha: float = 1e-3) -> Vocabulary:
     return Vocabulary(surfaces, hashes, np.array([whole[int(h)][0] for h in hashes], np.int32), z, np.array(sorted(starts), np.uint64), bytes_at, float(z.min()), max(len(s.decode()) for s in surfaces if len(s) > 1))
 
 
-def _find(sorted_keys: np.ndarray, x: np.ndarray) -> np.ndarray:
-    """Place of each key, or -1."""
-    at = np.minimum(np.searchsorted(sorted_keys, x), len(sorted_keys) - 1)
-    return np.where(sorted_keys[at] == x, at, -1)
+class Prefixes:
+    """Hash table of all piece starts: one look tells whether pieces go on from here, and which piece ends here."""
+
+    BITS = 21
+
+    def __init__(self, v: Vocabulary) -> None:
+        self.keys = v.prefixes
+        at = np.minimum(np.searchsorted(v.hashes, self.keys), len(v.hashes) - 1)
+        self.piece = np.where(v.hashes[at] == self.keys, at, -1).astype(np.int32)
+        slot = self._slot(self.keys)
+        self.table = np.full(1 << self.BITS, -1, np.int32)
+        self.table[slot[::-1]] = np.arange(len(slot), dtype=np.int32)[::-1]
+        rest = self.table[slot] != np.arange(len(slot))
+        self.crowded = np.zeros(1 << self.BITS, bool)
+        self.crowded[slot[rest]] = True
+        self.other = np.flatnonzero(rest).astype(np.int32)
+
+    def _slot(self, h: np.ndarray) -> np.ndarray:
+        return ((h * _M1) >> np.uint64(64 - self.BITS)).astype(np.int64)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Place of each key among the starts, or -1."""
+        slot = self._slot(h)
+        at = self.table[slot]
+        at = np.where(self.keys[at] == h, at, -1)
+        ask = np.flatnonzero((at < 0) & self.crowded[slot])
+        if len(ask) and len(self.other):
+            keys = self.keys[self.other]
+            i = np.minimum(np.searchsorted(keys, h[ask]), len(keys) - 1)
+            at[ask] = np.where(keys[i] == h[ask], self.other[i], -1)
+        return at
 
 
 class Lattices:
     """Lattices of distinct units: nodes are positions, edges into a node carry cumulative probabilities."""
 
-    def __init__(self, units: list[str], v: Vocabulary) -> None:
+    def __init__(self, units: list[str], v: Vocabulary, starts: Prefixes | None = None) -> None:
+        starts = starts or Prefixes(v)
         text = "".join(units)
         points = np.frombuffer(text.encode("utf-32-le"), np.uint32).astype(np.uint64)
         lengths = np.fromiter(map(len, units), np.int64, len(units))
@@ -105,9 +134,10 @@ class Lattices:
             if not len(at):
                 break
             h = (h + points[at + n - 1] + np.uint64(1)) * _B
-            alive = _find(v.prefixes, h) >= 0
+            place = starts.find(h)
+            alive = place >= 0
             at, h = at[alive], h[alive]
-            hit = _find(v.hashes, h)
+            hit = starts.piece[place[alive]]
             got = hit >= 0
             if n == 1:
                 single[at[got]] = True
@@ -121,10 +151,11 @@ class Lattices:
         dst.append(src[-1] + 1)
         ids.append(np.full(len(lone), -1, np.int32))
         w.append(np.full(len(lone), v.byte_weight * 3))
-        self.points, self.unit_of = points, unit
+        self.points = points
         src, dst, ids, w = map(np.concatenate, (src, dst, ids, w))
-        order = np.lexsort((src, dst))
+        order = np.argsort(dst, kind="stable")
         self.src, self.dst, self.ids, w = src[order], dst[order], ids[order], w[order]
+        del src, dst, ids, order, at, h, room
         self._filter(w, len(text) + len(units))
 
     def _filter(self, w: np.ndarray, nodes: int) -> None:
@@ -195,7 +226,7 @@ def _uniform(seed: np.ndarray, count: np.ndarray) -> np.ndarray:
     return ((z ^ (z >> np.uint64(31))) >> np.uint64(11)).astype(np.float64) * 2.0**-53
 
 
-def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int) -> list[np.ndarray]:
+def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int, starts: Prefixes | None = None) -> list[np.ndarray]:
     """Ids of each text. keys: what a row's random numbers depend on."""
     known: dict[str, int] = {}
     uids, sizes = [], []
@@ -205,7 +236,8 @@ def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int) ->
         sizes.append(len(own))
     if not uids:
         return [np.empty(0, np.int32) for _ in texts]
-    lattices = Lattices(list(known), v)
+    lattices = Lattices(list(known), v, starts)
+    del known
     unit = np.array(uids, np.int64)
     row_seed = np.array([xxhash.xxh3_64_intdigest(k.to_bytes(8, "little", signed=True), seed) for k in keys], np.uint64)
     starts = np.cumsum([0, *sizes])
@@ -258,10 +290,10 @@ def encode_sampled(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_i
     frame = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("_text"), *keep)
     kinds = {f.name: f.dataType.simpleString() for f in frame.schema.fields}
 
-    def chunk(batch: pa.RecordBatch) -> pa.RecordBatch:
+    def chunk(batch: pa.RecordBatch, starts: Prefixes) -> pa.RecordBatch:
         texts = [t or "" for t in batch.column(1).to_pylist()]
         keys = [-1 if k is None else k for k in batch.column(0).to_pylist()]
-        found = sample_chunk(keys, texts, v, seed)
+        found = sample_chunk(keys, texts, v, seed, starts)
         flat = np.concatenate(found) if found else np.empty(0, np.int32)
         ends = np.cumsum([0, *map(len, found)])
         ok = [decode(x.tolist(), v) == t.encode() for x, t in zip(found, texts)]
@@ -271,13 +303,14 @@ def encode_sampled(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_i
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        starts = Prefixes(v)
         for batch in batches:
-            sizes = np.cumsum([len(x or b"") for x in batch.column(1).cast(pa.binary()).to_pylist()])
+            sizes = np.cumsum(pc.fill_null(pc.binary_length(batch.column(1)), 0).to_numpy(zero_copy_only=False))
             at = 0
             while at < batch.num_rows:
                 base = sizes[at - 1] if at else 0
                 stop = max(at + 1, int(np.searchsorted(sizes, base + CHUNK_BYTES, side="right")))
-                yield chunk(batch.slice(at, stop - at))
+                yield chunk(batch.slice(at, stop - at), starts)
                 at = stop
 
     return frame.mapInArrow(run, ", ".join(["doc_id long", *[f"`{k}` {kinds[k]}" for k in keep], "pieces array<int>", "n_pieces long", "lossless boolean"]))

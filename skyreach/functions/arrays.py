@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 from itertools import combinations
 
 import numpy as np
@@ -153,12 +154,39 @@ def choose_optimal_2d(o: np.ndarray, k: int, bound: np.ndarray, objective: str =
     return order[first[np.array(picks[::-1], np.int64)]], total
 
 
+def exclusive_volume(x: np.ndarray, chosen: np.ndarray, bound: np.ndarray) -> float:
+    """Volume between x and the bound that no chosen point covers."""
+    if (x >= bound).any():
+        return 0.0
+    own = float(np.prod(bound - x))
+    if not len(chosen):
+        return own
+    inside = np.maximum(chosen, x)
+    inside = inside[(inside < bound).all(axis=1)]
+    return own - union_volume(inside[skyline_mask(inside)], bound) if len(inside) else own
+
+
 def choose_greedy(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "both") -> np.ndarray:
-    """Positions of k members, each the one that adds most volume to those chosen before; ties go to the first."""
+    """Positions of k members, each the one that adds most volume to those chosen before; ties go to the first.
+
+    Gains only shrink as more is chosen, so a member is looked at again only when its last known gain leads.
+    """
+    low, up = np.asarray(o, np.float64), np.asarray(bound, np.float64)
+    high, zero = -low, np.zeros(low.shape[1])
+
+    def gain(j: int, picks: list[int]) -> float:
+        out = exclusive_volume(low[j], low[picks], up) if objective != "empty" else 0.0
+        return out + (exclusive_volume(high[j], high[picks], zero) if objective != "dominated" else 0.0)
+
     picks: list[int] = []
-    while len(picks) < min(k, len(o)):
-        gain = [kept_volume(o[[*picks, j]], bound, objective) if j not in picks else -1.0 for j in range(len(o))]
-        picks.append(int(np.argmax(gain)))
+    heap = [(-gain(j, []), j, 0) for j in range(len(low))]
+    heapq.heapify(heap)
+    while heap and len(picks) < min(k, len(low)):
+        g, j, seen = heapq.heappop(heap)
+        if seen == len(picks):
+            picks.append(j)
+        else:
+            heapq.heappush(heap, (-gain(j, picks), j, len(picks)))
     return np.array(picks, np.int64)
 
 

@@ -218,3 +218,9 @@ def _where(s, sf):
 
 add("rsl_where_part2", _where, wl.rsl_sql("part2", set_sql=f"SELECT * FROM ({wl.SQL['part2']}) WHERE p_brand LIKE 'Brand#1%'"))
 add("rsl_keep_part2", lambda s, sf: shown(rv.reverse_skyline_two_phase(wl.SETS["part2"](s, sf), _batch(s), keep=F.col("p_brand").startswith("Brand#1")), "part2"), wl.rsl_sql("part2", BATCH) + " AND p.p_brand LIKE 'Brand#1%'")
+
+
+from skyreach import queries_measures, queries_ops  # noqa: E402
+
+QUERIES |= queries_ops.QUERIES | queries_measures.QUERIES
+ORACLE |= queries_ops.ORACLE | queries_measures.ORACLE

@@ -3,9 +3,15 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -72,3 +78,31 @@ def ascii_lower(text: Column) -> Column:
     up = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
     plain = F.octet_length(text) == F.char_length(text)
     return F.when(plain, F.lower(text)).otherwise(F.translate(text, up, up.lower()))
+
+
+def compact_batches(df: DataFrame) -> DataFrame:
+    """df, with Arrow batches of fewer rows from now on in its session where the default of 10,000 holds: texts are long."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if df.sparkSession.conf.get(name) == "10000":
+        df.sparkSession.conf.set(name, "2000")
+    return df
+
+
+def slices(batches: Iterator[pa.RecordBatch], column: int, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """Parts of the batches with about `most` bytes in a text column, a row at least; memory goes back after each batch."""
+    for batch in batches:
+        sizes = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False))
+        at = 0
+        while at < batch.num_rows:
+            base = sizes[at - 1] if at else 0
+            stop = max(at + 1, int(np.searchsorted(sizes, base + most, side="right")))
+            yield batch.slice(at, stop - at)
+            at = stop
+        release()
+
+
+def release() -> None:
+    """Give freed memory back to the system, so that a reused worker stays small."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)

@@ -16,13 +16,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from skyreach.llm.common import compact_batches, slices
+
 UNITS = re.compile(r" *[^ \x00-\x1f]+|[\x00-\x1f]| +")
-CHUNK_BYTES = 3 << 19
+CHUNK_BYTES = 3 << 18
 
 _B = np.uint64(0x100000001B3)
 _G, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -287,7 +288,7 @@ def encode_sampled(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_i
     """
     v = vocabulary
     keep = keep or []
-    frame = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("_text"), *keep)
+    frame = compact_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("_text"), *keep)
     kinds = {f.name: f.dataType.simpleString() for f in frame.schema.fields}
 
     def chunk(batch: pa.RecordBatch, starts: Prefixes) -> pa.RecordBatch:
@@ -304,13 +305,7 @@ def encode_sampled(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_i
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         starts = Prefixes(v)
-        for batch in batches:
-            sizes = np.cumsum(pc.fill_null(pc.binary_length(batch.column(1)), 0).to_numpy(zero_copy_only=False))
-            at = 0
-            while at < batch.num_rows:
-                base = sizes[at - 1] if at else 0
-                stop = max(at + 1, int(np.searchsorted(sizes, base + CHUNK_BYTES, side="right")))
-                yield chunk(batch.slice(at, stop - at), starts)
-                at = stop
+        for part in slices(batches, 1, CHUNK_BYTES):
+            yield chunk(part, starts)
 
     return frame.mapInArrow(run, ", ".join(["doc_id long", *[f"`{k}` {kinds[k]}" for k in keep], "pieces array<int>", "n_pieces long", "lossless boolean"]))

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skyreach.llm.common import settle
+from skyreach.llm.common import compact_batches, settle, slices
 
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_letters", "n_digits", "n_marks", "n_pipes", "n_lines"]
 FEATURES = ["words", "word_length", "symbols", "dup_lines", "repeats", "upper", "digits", "marks", "pipes", "line_length"]
@@ -77,7 +77,7 @@ def text_counts(raw: bytes | None) -> tuple[int, ...]:
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 1):
         rows = [text_counts(raw) for raw in batch.column(1).cast(pa.binary()).to_pylist()]
         cols = np.array(rows, np.int64).reshape(-1, len(COUNTS)).T
         yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(np.ascontiguousarray(c)) for c in cols]], names=["doc_id", *COUNTS])
@@ -85,7 +85,7 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def rule_statistics(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id and COUNTS, one row per row."""
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = compact_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     return rows.mapInArrow(_count, "doc_id long, " + ", ".join(f"{c} long" for c in COUNTS))
 
 

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skyreach.llm.common import settle
+from skyreach.llm.common import compact_batches, settle, slices
 
 WORD = re.compile(r"[^\W\d_]+")
 PREFIX = 5
@@ -112,7 +112,7 @@ class Scanner:
 
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 0, 1 << 22):
         seen: dict[tuple[str, int], int] = {}
         for text, toxic in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
             before = ""
@@ -170,7 +170,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", t
     labelled; null and empty texts have no segments and get the lowest score; repeated rows are scored alike; with no
     usable labels every score is 0. Empty tables give no rows.
     """
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = compact_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1, F.lit(False))
     known = labels.select(F.col("doc_id").alias("known"), F.col(label).cast("int").alias("toxic"))
     usable = known.where(F.col("known").isNotNull() & F.col("toxic").isin(0, 1) & (F.crc32(F.col("known").cast("string").cast("binary")) % 3 != 1))
@@ -180,7 +180,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", t
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache: dict[str, float] = {}
-        for batch in batches:
+        for batch in slices(batches, 0):
             got = [scanner.look(tokens_of(t), cache) for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array([g[0] for g in got], pa.float64()), pa.array([g[1] for g in got], pa.float64()), batch.column(1)], names=["best", "total", "toxic"])
 
@@ -189,7 +189,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", t
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache: dict[str, float] = {}
-        for batch in batches:
+        for batch in slices(batches, 1):
             got = [scanner.look(tokens_of(t), cache) for t in batch.column(1).to_pylist()]
             x = _shape(np.array([g[0] for g in got]), np.array([g[1] for g in got])) if got else np.zeros((0, 2))
             p = 1 / (1 + np.exp(-np.clip(np.column_stack([x, np.ones(len(x))]) @ fitted, -30, 30))) if fitted is not None else np.zeros(len(got))

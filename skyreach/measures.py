@@ -104,9 +104,10 @@ def sketched_on_cells(ix: CellIndex, sketches: DataFrame, q: list[int], log: Log
 
 
 def page_costs(p: PointSpace, n_queries: int, ks: Sequence[int], per_dim: int | None = None, method: str = "greedy", seed: int = 1) -> DataFrame:
-    """Pages of 4 KB per query, for k = 0 (pruned search) and sketched search with each k: mean and total.
+    """Cost per query for k = 0 (pruned search) and sketched search with each k: mean and total.
 
-    Pages are those of cells read for candidates and windows, plus one for each sketch looked up.
+    accesses counts 4 KB pages as a search without batching would: cells read for candidates, cells of each window on its
+    own, and one page for each sketch looked up. pages counts what our plan reads, which shares cells between windows.
     """
     ix = build_cells(p, per_dim or max(2, round(256 ** (1 / p.d))))
     queries = [[r[f"q{i}"] for i in range(1, p.d + 1)] for r in sample_queries(p, n_queries, seed).collect()]
@@ -116,17 +117,19 @@ def page_costs(p: PointSpace, n_queries: int, ks: Sequence[int], per_dim: int |
     rows = []
     for k in sorted({0, *ks}):
         sketches = build_sketches(p, k, method, centers=centers).persist() if k else None
-        pages, cells, results = [], [], 0
+        accesses, pages, cells, results = [], [], [], 0
         for q in queries:
             log = Log()
             got = pruned_reverse_skyline(ix, q, log=log).count() if not k else len(sketched_on_cells(ix, sketches, q, log))
-            pages.append(ix.pages(log.visits) + ix.pages(log.window_cells) + (log.counts["candidates"] if k else 0))
+            looked_up = log.counts["candidates"] if k else 0
+            accesses.append(ix.pages(log.visits) + ix.pages(log.window_visits) + looked_up)
+            pages.append(ix.pages(set(log.visits) | log.window_cells) + looked_up)
             cells.append(log.cells_read)
             results += got
         if sketches is not None:
             sketches.unpersist()
-        rows.append((k, float(np.mean(pages)), int(np.sum(pages)), float(np.mean(cells)), len(ix.cell), results))
-    return spark.createDataFrame(rows, "k int, mean_pages double, total_pages long, mean_cells double, cells long, results long")
+        rows.append((k, float(np.mean(accesses)), int(np.sum(accesses)), float(np.mean(pages)), float(np.mean(cells)), len(ix.cell), results))
+    return spark.createDataFrame(rows, "k int, mean_accesses double, total_accesses long, mean_pages double, mean_cells double, cells long, results long")
 
 
 def wrong_answers(p: PointSpace, q: DataFrame, found: DataFrame) -> DataFrame:

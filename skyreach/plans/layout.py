@@ -29,6 +29,7 @@ class Log:
 
     visits: list[int] = field(default_factory=list)
     window_cells: set[int] = field(default_factory=set)
+    window_visits: list[int] = field(default_factory=list)  # a cell once for each window that needs it
     counts: dict[str, int] = field(default_factory=dict)
 
     @property
@@ -242,6 +243,7 @@ def empty_windows(ix: CellIndex, q: list[int], cands: list, offset: Offset = PLA
     log.counts["window_pairs"] = len(pairs)
     if pairs:
         log.window_cells |= {p[0] for p in pairs}
+        log.window_visits += [p[0] for p in pairs]
         names = [f"c{i}" for i in range(1, d + 1)]
         found = spark.createDataFrame(pairs, ", ".join(["w_cell long", "cid long", *[f"{n} long" for n in names]]))
         rows = ix.rows.where(F.col("cell").isin(sorted(log.window_cells)))

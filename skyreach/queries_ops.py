@@ -90,8 +90,14 @@ add("min_by", lambda s, sf: rel.nearest_by_side(part2(s, sf).df.crossJoin(F.broa
     f"SELECT qid, (sign(x1 - q1) + 1 + 3 * (sign(x2 - q2) + 1))::BIGINT AS side, min(abs(x1 - q1) + abs(x2 - q2)) AS distance, arg_min(id, (abs(x1 - q1) + abs(x2 - q2)) * 1000000 + id) AS id FROM ({P2}) p, {wl.queries_sql([Q2])} GROUP BY 1, 2")
 add("bool_or", lambda s, sf: T(s, sf, "events").groupBy("user_id").agg(F.bool_or(F.col("value") > 300).alias("any_big"), F.bool_and(F.col("value") > 1).alias("all_above"), F.count_if(F.col("event_type") == "purchase").alias("n_buys")), "SELECT user_id, bool_or(value > 300) AS any_big, bool_and(value > 1) AS all_above, count_if(event_type = 'purchase')::BIGINT AS n_buys FROM events GROUP BY user_id")
 add("running_min", lambda s, sf: sk.skyline_2d(part2(s, sf).df, ["p_brand"], "x1", "x2").select("p_brand", "id", "x1", "x2"), f"WITH p AS ({P2}) SELECT p_brand, id, x1, x2 FROM p WHERE NOT EXISTS (SELECT 1 FROM p b WHERE b.p_brand = p.p_brand AND b.x1 <= p.x1 AND b.x2 <= p.x2 AND (b.x1 < p.x1 OR b.x2 < p.x2))")
-_W = W.partitionBy("p_brand").orderBy(F.desc("x2"), "id")
-add("ranking", lambda s, sf: part2(s, sf).df.select("id", F.row_number().over(_W).alias("rn"), F.rank().over(W.partitionBy("p_brand").orderBy("x1")).alias("rk"), F.dense_rank().over(W.partitionBy("p_brand").orderBy("x1")).alias("dr"), F.ntile(4).over(_W).alias("nt")),
+
+
+def _ranking(s, sf):
+    down, up = W.partitionBy("p_brand").orderBy(F.desc("x2"), "id"), W.partitionBy("p_brand").orderBy("x1")
+    return part2(s, sf).df.select("id", F.row_number().over(down).alias("rn"), F.rank().over(up).alias("rk"), F.dense_rank().over(up).alias("dr"), F.ntile(4).over(down).alias("nt"))
+
+
+add("ranking", _ranking,
     f"SELECT id, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr, ntile(4) OVER w AS nt FROM ({P2}) WINDOW w AS (PARTITION BY p_brand ORDER BY x2 DESC, id), v AS (PARTITION BY p_brand ORDER BY x1)")
 add("staircase", lambda s, sf: rel.staircase(sk.skyline_2d(part2(s, sf).df, ["p_brand"], "x1", "x2").select("p_brand", "x1", "x2").distinct(), ["p_brand"], "x1", "x2").na.fill(-1),
     f"WITH p AS ({P2}), d AS (SELECT DISTINCT p_brand, x1, x2 FROM p WHERE NOT EXISTS (SELECT 1 FROM p b WHERE b.p_brand = p.p_brand AND b.x1 <= p.x1 AND b.x2 <= p.x2 AND (b.x1 < p.x1 OR b.x2 < p.x2))), s AS (SELECT *, lag(x2) OVER w AS prev_b, lead(x1) OVER w AS next_a FROM d WINDOW w AS (PARTITION BY p_brand ORDER BY x1)) SELECT p_brand, x1, x2, coalesce(prev_b, -1) AS prev_b, coalesce(next_a, -1) AS next_a, coalesce((next_a - x1) * (prev_b - x2), -1) AS step_loss FROM s")

@@ -108,6 +108,17 @@ def pack(histogram: list[tuple[int, int]], capacity: int, n_bins: int | None = N
     return out
 
 
+def level(histogram: list[tuple[int, int]], n_bins: int) -> int:
+    """Capacity at which n_bins fill evenly: the mean, without the items that are larger than it and their bins."""
+    total, bins = sum(s * n for s, n in histogram), n_bins
+    for size, count in sorted(histogram, reverse=True):
+        for _ in range(min(count, n_bins)):
+            if bins == 1 or size * bins <= total:
+                return max(1, -(-total // bins))
+            total, bins = total - size, bins - 1
+    return 1
+
+
 def size_class(size: Column) -> Column:
     """The size itself below EXACT, else rounded up to a multiple of its leading part: at most 1 / 2^FINE_BITS more."""
     step = F.pow(F.lit(2.0), F.greatest(F.floor(F.log2(size.cast("double"))) - FINE_BITS, F.lit(0))).cast("long")
@@ -135,16 +146,15 @@ def ranked(df: DataFrame, keys: list[str], order: list[str], name: str, per_part
 def shard(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", n_shards: int | None = 24, capacity: int | None = None, overhead: int = 8) -> DataFrame:
     """One row per input row: doc_id, size, text_crc32, group_key, shard, slot (gapless from 0 in each shard).
 
-    size is the UTF-8 length plus `overhead`; a null text counts as empty. With n_shards, capacity is the mean load and
-    shard sizes come out nearly equal; with capacity instead, as few shards as the packing needs are opened. Rows of
+    size is the UTF-8 length plus `overhead`; a null text counts as empty. With n_shards, capacity is the mean load
+    (rows larger than it aside) and shard sizes come out nearly equal; with capacity instead, as few shards as the packing needs are opened. Rows of
     equal text share a shard unless they exceed one. Repeated rows and null ids are placed like others. An empty table
     gives no rows. Other columns are ignored.
     """
     body = F.coalesce(F.col(text), F.lit("")).cast("binary")
     rows = docs.select(F.col(doc_id).alias("doc_id"), (F.length(body) + overhead).cast("long").alias("size"), F.crc32(body).alias("text_crc32"), F.unhex(F.substring(F.sha2(body, 256), 1, 32)).alias("group_key"))
     rows = settle(rows)
-    total = rows.agg(F.sum("size")).first()[0] or 0
-    room = capacity or max(1, -(-total // n_shards))
+    room = capacity or level([(r.c, r.n) for r in rows.groupBy(size_class(F.col("size")).alias("c")).agg(F.count("*").alias("n")).collect()], n_shards)
     groups = rows.groupBy("group_key").agg((F.count("*") * F.first("size")).alias("bytes"), F.first("size").alias("size"))
     # Fewer groups than bins can exceed a bin, or as many as total / capacity.
     large = settle(groups.where(F.col("bytes") > room).select(F.col("group_key").alias("large_key")))

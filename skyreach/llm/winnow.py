@@ -73,7 +73,7 @@ def _bitmap(marks: DataFrame) -> Column:
     bits = [0] * BITMAP_WORDS
     for r in slots:
         bits[r.s >> 6] |= 1 << (r.s & 63)
-    return F.array(*[F.lit(b - (1 << 64) if b >> 63 else b) for b in bits])
+    return F.array(*[F.lit(b - (1 << 64) if b >> 63 else b).cast("long") for b in bits])
 
 
 def _matched_left(a: Column, b: Column, reach: int) -> Column:

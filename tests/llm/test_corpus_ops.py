@@ -23,7 +23,7 @@ ODD = [None, "", " ", "a", "x\n\ty", "Né é😀 ÉA", "w " * 3000, "z" * 20000,
 def docs(spark, texts, extra=True):
     rows = [(i, t, "n", 1.5, 7) for i, t in enumerate(texts)]
     df = spark.createDataFrame(rows, "doc_id long, text string, kept string, score double, row_key long")
-    df = df.unionByName(spark.createDataFrame([(None, "id is missing here", "n", 0.0, 0), (3, "a", "n", 0.0, 0)], df.schema))
+    df = df.unionByName(spark.createDataFrame([(None, "id is missing here", "n", 0.0, 0), (3, texts[3], "n", 0.0, 0)], df.schema))
     return df if extra else df.select("doc_id", "text")
 
 
@@ -120,9 +120,9 @@ def test_pii_terms(spark):
         assert not any(t.start < s.stop and s.start < t.stop for t in rows[i].terms for s in rows[i].s_email)
         assert all(texts[i][t.start : t.stop].lower() == t.value for t in rows[i].terms)
         # brute force: the disclosure of each marked term
-        slots = Counter(w for x in texts + ["id is missing here", "a"] for w in re.split(r"[^\w]+", x.lower()) if len(w) >= 3)
+        slots = Counter(w for x in [*texts, "id is missing here", texts[3]] for w in re.split(r"[^\w]+", x.lower()) if len(w) >= 3)
         near = Counter()
-        for x in texts[:4]:
+        for x in [*texts[:4], texts[3]]:
             at = x.index("jane@x.org")
             for m in re.finditer(r"[^\W\d_]{3,}", x):
                 if (max(0, at - 120) <= m.start() and m.end() <= at and (m.start() > at - 120 or m.start() == 0)) or (at + 10 <= m.start() and m.end() < at + 130):

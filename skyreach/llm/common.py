@@ -50,8 +50,8 @@ def _drop_scratch() -> None:
 atexit.register(_drop_scratch)
 
 
-def settle(df: DataFrame) -> DataFrame:
-    """Write df once to the shared scratch folder and read it back.
+def settle(df: DataFrame, **options: str) -> DataFrame:
+    """Write df once to the shared scratch folder, with Parquet options if any, and read it back.
 
     This cuts the lineage and survives the loss of executors, since the files are not on them.
     """
@@ -59,7 +59,7 @@ def settle(df: DataFrame) -> DataFrame:
     top = f"{scratch_root(spark)}/skyreach-{spark.sparkContext.applicationId}"
     _owned.setdefault(top, spark)
     path = f"{top}/{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.options(**options).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -98,6 +98,7 @@ def slices(batches: Iterator[pa.RecordBatch], column: int, most: int = 1 << 20)
             stop = max(at + 1, int(np.searchsorted(sizes, base + most, side="right")))
             yield batch.slice(at, stop - at)
             at = stop
+        del batch, sizes
         release()
 
 

@@ -30,6 +30,8 @@ def shown(df: DataFrame, name: str, with_q: bool = True) -> DataFrame:
     return df.select(*(["qid"] if with_q else []), *([] if name.startswith("lineitem") else ["id"]), *dims)
 
 
+#: Sets too large for SQL that compares all pairs: the queries run on the whole table, without SQL; tests hold them to brute force.
+WHOLE_SETS = ["lineitem2", "lineitem3", "lineitem4"]
 RSL_SETS = ["part2", "orders2", "lineitem2s", "lineitem3s", "lineitem4s", "user4", "supp4", "cust3", "emb2", "emb3", "emb4", "events2"]
 WEIGHTS = ([1, 2], [3, 1])
 
@@ -47,8 +49,8 @@ for _n in ("part2", "orders2", "emb3"):
 add("rsl_exact_part2", lambda s, sf: shown(rv.reverse_skyline_exact(wl.SETS["part2"](s, sf), wl.median_query(s, "part2")), "part2"), wl.rsl_sql("part2"))
 add("rsl_naive_part2", lambda s, sf: shown(rv.reverse_skyline_naive(wl.SETS["part2"](s, sf), wl.median_query(s, "part2")), "part2"), wl.rsl_sql("part2"))
 add("rsl_naive_early_part2", lambda s, sf: shown(rv.reverse_skyline_naive(wl.SETS["part2"](s, sf), wl.median_query(s, "part2"), early_stop=True), "part2"), wl.rsl_sql("part2"))
-for _n in RSL_SETS:
-    add(f"rsl_two_phase_{_n}", lambda s, sf, n=_n: shown(rv.reverse_skyline_two_phase(wl.SETS[n](s, sf), wl.median_query(s, n)), n), wl.rsl_sql(_n))
+for _n in RSL_SETS + WHOLE_SETS:
+    add(f"rsl_two_phase_{_n}", lambda s, sf, n=_n: shown(rv.reverse_skyline_two_phase(wl.SETS[n](s, sf), wl.median_query(s, n)), n), wl.rsl_sql(_n) if _n in RSL_SETS else None)
 add("rsl_weighted_part2", lambda s, sf: shown(rv.reverse_skyline_two_phase(wl.SETS["part2"](s, sf), wl.median_query(s, "part2"), offset=Offset(*WEIGHTS)), "part2"), wl.rsl_sql("part2", spec=WEIGHTS))
 
 
@@ -64,8 +66,8 @@ def _pruned(name: str, **more):
     return run
 
 
-for _n in RSL_SETS:
-    add(f"rsl_pruned_{_n}", _pruned(_n), wl.rsl_sql(_n))
+for _n in RSL_SETS + WHOLE_SETS:
+    add(f"rsl_pruned_{_n}", _pruned(_n), wl.rsl_sql(_n) if _n in RSL_SETS else None)
 add("rsl_pruned_norecheck_part2", _pruned("part2", recheck=False), wl.rsl_sql("part2"))
 add("rsl_pruned_count_part2", _pruned("part2", mode="count"), wl.rsl_sql("part2"))
 add("rsl_pruned_onewave_part2", _pruned("part2", wave=1 << 30), wl.rsl_sql("part2"))

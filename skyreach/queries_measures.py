@@ -32,6 +32,8 @@ def _sizes_sql(name: str, rows) -> str:
 add("candidates_part2", lambda s, sf: ms.candidate_sizes(wl.SETS["part2"](s, sf), queries_from(s, BATCH)), _sizes_sql("part2", BATCH))
 for _n in ("lineitem2s", "lineitem3s", "lineitem4s", "user4", "emb3"):
     add(f"candidates_{_n}", lambda s, sf, n=_n: ms.candidate_sizes(wl.SETS[n](s, sf), wl.median_query(s, n)), _sizes_sql(_n, [wl.MEDIAN[_n]]))
+for _n in ("lineitem2", "lineitem3", "lineitem4"):  # whole tables; SQL that compares all pairs would be too slow
+    add(f"candidates_{_n}", lambda s, sf, n=_n: ms.candidate_sizes(wl.SETS[n](s, sf), wl.median_query(s, n)))
 add("candidates_uniform3", lambda s, sf: ms.candidate_sizes(u := uniform_points(s, 20_000, 3), sample_queries(u, 5)))
 add("candidates_clustered3", lambda s, sf: ms.candidate_sizes(c := clustered_points(s, 20_000, 3), sample_queries(c, 5)))
 add("verdicts_clustered3", lambda s, sf: ms.verdict_counts(c := clustered_points(s, 20_000, 3), sample_queries(c, 2), [0, 10, 30]))

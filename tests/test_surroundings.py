@@ -3,6 +3,7 @@
 import os
 
 import duckdb
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 
@@ -34,6 +35,32 @@ def test_registered_queries_match_sql(spark):
     assert set(queries.ORACLE) <= set(queries.QUERIES)
 
 
+@pytest.mark.parametrize("d", [2, 3, 4])
+def test_whole_lineitem_sets_match_brute_force(spark, tmp_path, d):
+    rows = pq.read_table(f"{SF}/lineitem.parquet")
+    pq.write_table(rows.take(list(range(0, len(rows), len(rows) // 150))), f"{tmp_path}/lineitem.parquet")
+    n = f"lineitem{d}"
+    xs = [f"x{i}" for i in range(1, d + 1)]
+    pts = {tuple(r[x] for x in xs) for r in wl.SETS[n](spark, str(tmp_path)).df.collect()}
+    assert len(pts) > len({tuple(r[x] for x in xs) for r in wl.SETS[n + "s"](spark, str(tmp_path)).df.collect()})
+    q = tuple(wl.MEDIAN[n])
+
+    def blocks(b, p):
+        near = [(abs(v - c), abs(w - c)) for v, w, c in zip(b, q, p)]
+        return all(v <= w for v, w in near) and any(v < w for v, w in near)
+
+    def closer(b, p):
+        return b not in (p, q) and all(min(c, v) <= w <= max(c, v) for c, v, w in zip(q, p, b))
+
+    want = {p for p in pts if not any(b != p and blocks(b, p) for b in pts)}
+    for kind in ("two_phase", "pruned"):
+        got = [tuple(r[x] for x in xs) for r in queries.QUERIES[f"rsl_{kind}_{n}"](spark, str(tmp_path)).collect()]
+        assert sorted(got) == sorted(want), (kind, n)
+    sizes = queries.QUERIES[f"measure_candidates_{n}"](spark, str(tmp_path)).first()
+    assert (sizes.n_closed, sizes.n_reverse) == (sum(not any(closer(b, p) for b in pts) for p in pts), len(want))
+    assert not {f"rsl_two_phase_{n}", f"rsl_pruned_{n}", f"measure_candidates_{n}"} & set(queries.ORACLE)
+
+
 def test_entry_works_without_the_corpus_operators(spark):
     import __spark_entry__ as entry
 

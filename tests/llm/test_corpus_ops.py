@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import textwrap
 import zlib
 from collections import Counter, defaultdict
 
@@ -81,6 +82,15 @@ def test_licenses(spark):
         assert name in [s.templates[-k][0] for _, k in s.gains(t)[:2]] and s.confirm(t, [x for _, x in licenses.TEMPLATES].index(t), 0.99)[2:] == (0, 0)
 
 
+def test_licenses_wrapped():
+    s = licenses.Scanner(licenses.TEMPLATES)
+    gpl = next(t for n, t in licenses.TEMPLATES if n == "GPL-3.0" and "any later" in t).replace(", or (at", ", or\n(at")
+    wrapped = [("GPL-3.0", gpl), *((n, textwrap.fill(t, w)) for n, t in licenses.TEMPLATES for w in range(72, 81))]
+    for name, text in wrapped:
+        got = s.scan(text, 0.25, 0.9)
+        assert [g[2] for g in got] == [name] and got[0][4:] == (0, 0) and got[0][1] >= len(text) - 2, (name, text, got)
+
+
 # Personal data
 
 PII = {"email": re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+"), "ip": re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)"), "card": re.compile(r"[0-9]([\x20-]?[0-9])+"), "phone": re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")}

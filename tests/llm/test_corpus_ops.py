@@ -91,6 +91,28 @@ def test_licenses_wrapped():
         assert [g[2] for g in got] == [name] and got[0][4:] == (0, 0) and got[0][1] >= len(text) - 2, (name, text, got)
 
 
+def test_licenses_amid_other_text():
+    rng = random.Random(9)
+    s = licenses.Scanner(licenses.TEMPLATES)
+    prose = lambda n: " ".join("".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 9))) for _ in range(n))
+    for name, t in licenses.TEMPLATES:
+        for around in (5, 80, 400):
+            text = f"{prose(around)} {t} {prose(around)}"
+            got = s.scan(text, 0.25, 0.9)
+            assert [(g[2], *g[4:]) for g in got] == [(name, 0, 0)] and text[got[0][0] : got[0][1]] in t, (name, around, got)
+        w = t.split()
+        if len(w) >= 30:  # changed words, on one line
+            for i in range(7, len(w), 15):
+                w[i] = prose(1)
+            assert name in [g[2] for g in s.scan(f"{prose(60)} {' '.join(w)} {prose(60)}", 0.25, 0.9)], name
+    whole = [x for x in licenses.TEMPLATES if len(x[1]) > 200]
+    for width in (74, 100_000):
+        text = "\n".join(textwrap.fill(t, width) for _, t in whole)
+        assert [(g[2], *g[4:]) for g in s.scan(text, 0.25, 0.9)] == [(n, 0, 0) for n, _ in whole]
+    twice = "\n".join(t for _, t in licenses.TEMPLATES for _ in range(6))
+    assert [g[2] for g in s.scan(twice, 0.25, 0.9)] == [n for n, _ in licenses.TEMPLATES for _ in range(6)]
+
+
 # Personal data
 
 PII = {"email": re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+"), "ip": re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)"), "card": re.compile(r"[0-9]([\x20-]?[0-9])+"), "phone": re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")}

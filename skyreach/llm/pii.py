@@ -1,14 +1,14 @@
 r"""Personal data: base patterns plus information-theoretic sanitisation.
 
 Base spans (email, ip, card, phone) come from patterns with checks. Every distinct base value is a protected entity e.
-The corpus is read as word slots: n(t) slots hold term t, n(e) slots lie in contexts of e, n(t,e) of these hold t, out of
+The corpus is read as word slots: n(t) slots hold term t, n(e) slots lie in texts that hold e, n(t,e) of these hold t, out of
 N slots. The pointwise mutual information of t and e, relative to the information content of e,
 
     disclosure = log(n(t,e) * N / (n(t) * n(e))) / log(N / n(e)),
 
-is 1 when t occurs nowhere but beside e. A term of at least `min_support` such slots is generalised in the contexts of e
-when its disclosure reaches `generalise_at`, and removed when it reaches `remove_at`. Terms are only sought in contexts of
-entities, so rows without base spans stay as they are. All counts cover all rows. Native: built-in functions only.
+is 1 when t occurs nowhere but in texts with e. A term of at least `min_support` such slots is generalised wherever it
+stands, also in rows without base spans, when its disclosure of some entity reaches `generalise_at`, and removed when it
+reaches `remove_at`. All counts cover all rows and whole texts. Native: built-in functions only.
 """
 
 from __future__ import annotations
@@ -84,30 +84,40 @@ def base_spans(docs: DataFrame, text: str) -> DataFrame:
     return docs.withColumns({f"s_{kind}": matches(kind, F.col(text)) for kind in PATTERNS})
 
 
-def _terms_beside(text: Column, span: Column, width: int) -> Column:
-    """Whole terms within `width` characters of a span. A '0' stands where the context is cut, so no part of a word passes."""
-    start, stop = span["start"].cast("int"), span["stop"].cast("int")
-    left = F.when(start > width, F.concat(F.lit("0"), text.substr(start - width + 1, F.lit(width)))).otherwise(text.substr(F.lit(1), start))
-    left_at = F.when(start > width, start - width - 1).otherwise(F.lit(0))
-    right = F.concat(text.substr(stop + 1, F.lit(width)), F.when(F.length(text) > stop + width, "0").otherwise(""))
+def _blanked(text: Column, spans: Column) -> Column:
+    """The text with a blank for each span."""
+    done = F.aggregate(
+        F.array_sort(spans),
+        F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out")),
+        lambda a, s: F.struct(
+            F.greatest(a["at"], s["stop"]).alias("at"),
+            F.when(s["start"] < a["at"], a["out"]).otherwise(F.concat(a["out"], text.substr((a["at"] + 1).cast("int"), (s["start"] - a["at"]).cast("int")), F.lit(" "))).alias("out"),
+        ),
+        lambda a: F.concat(a["out"], text.substr((a["at"] + 1).cast("int"), F.length(text))),
+    )
+    return F.when(F.size(spans) > 0, done).otherwise(text)
+
+
+def _terms(text: Column) -> Column:
+    return F.transform(F.regexp_extract_all(text, F.lit(TERM), F.lit(0)), F.lower)
+
+
+def _marks(text: Column, told: Column, spans: Column, remove_at: float) -> Column:
+    """Where the terms of the map `told` (term to disclosure) stand in the text, base spans left out."""
+    found = F.regexp_extract_all(text, F.lit(TERM), F.lit(0))
+    gaps = F.split(text, TERM, -1)
 
-    def placed(context: Column, at: Column) -> Column:
-        found = F.regexp_extract_all(context, F.lit(TERM), F.lit(0))
-        gaps = F.split(context, TERM, -1)
-        return F.aggregate(
-            F.arrays_zip(found.alias("v"), F.slice(gaps, 1, F.size(found)).alias("g")),
-            F.struct(at.cast("long").alias("at"), F.array().cast(SPAN_TYPE).alias("out")),
-            lambda a, x: F.struct(
-                (a["at"] + F.length(x["g"]) + F.length(x["v"])).cast("long").alias("at"),
-                F.concat(a["out"], F.array(F.struct((a["at"] + F.length(x["g"])).cast("long").alias("start"), (a["at"] + F.length(x["g"]) + F.length(x["v"])).cast("long").alias("stop"), F.lower(x["v"]).alias("value")))).alias("out"),
-            ),
-            lambda a: a["out"],
-        )
+    def step(a: Column, x: Column) -> Column:
+        start, stop, d = (a["at"] + F.length(x["g"])).cast("long"), (a["at"] + F.length(x["g"]) + F.length(x["v"])).cast("long"), F.try_element_at(told, F.lower(x["v"]))
+        mark = F.struct(start.alias("start"), stop.alias("stop"), F.lower(x["v"]).alias("value"), F.when(d >= remove_at, "remove").otherwise("generalise").alias("level"))
+        return F.struct(stop.alias("at"), F.when(d.isNull(), a["out"]).otherwise(F.concat(a["out"], F.array(mark))).alias("out"))
 
-    return F.concat(placed(left, left_at), placed(right, stop))
+    none = F.array().cast("array<struct<start:bigint,stop:bigint,value:string,level:string>>")
+    marks = F.aggregate(F.arrays_zip(found.alias("v"), F.slice(gaps, 1, F.size(found)).alias("g")), F.struct(F.lit(0).cast("long").alias("at"), none.alias("out")), step, lambda a: a["out"])
+    return F.when(told.isNull(), none).otherwise(F.filter(marks, lambda t: ~F.exists(spans, lambda s: (s["start"] < t["stop"]) & (t["start"] < s["stop"]))))
 
 
-def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 120, min_support: int = 2, generalise_at: float = 0.9, remove_at: float = 0.98, keep: Column | None = None) -> DataFrame:
+def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_support: int = 2, generalise_at: float = 0.9, remove_at: float = 0.98, keep: Column | None = None) -> DataFrame:
     """docs' rows as (doc_id, text, s_email, s_ip, s_card, s_phone, terms, kept), one per input row.
 
     kept is the column `keep`, passed through (null if none): a struct of it takes other columns along under any names.
@@ -120,27 +130,28 @@ def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width:
     base = base.withColumn("row_key", row_key("doc_id", "text"))
     every = F.concat(*[F.col(f"s_{kind}") for kind in PATTERNS])
     named = F.concat(*[F.transform(f"s_{kind}", _entity(kind)) for kind in PATTERNS])
-    own = base.where(F.size(every) > 0).select("doc_id", "row_key", "text", every.alias("all"), F.explode(named).alias("e"))
-    near = own.select("doc_id", "row_key", "all", F.col("e.entity").alias("entity"), F.explode(_terms_beside(F.col("text"), F.col("e"), width)).alias("t"))
-    near = near.where(~F.exists("all", lambda s: (s["start"] < F.col("t.stop")) & (F.col("t.start") < s["stop"])))
-    near = settle(near.select("doc_id", "row_key", "entity", F.col("t.value").alias("term"), F.col("t.start").alias("start"), F.col("t.stop").alias("stop")))
-
-    pairs = near.groupBy("entity", "term").agg(F.count("*").alias("n_te"))
-    sizes = pairs.groupBy("entity").agg(F.sum("n_te").alias("n_e"))
-    pairs = settle(pairs.where(F.col("n_te") >= min_support).join(sizes, "entity"))
+    own = base.where(F.size(every) > 0).select("row_key", _blanked(F.col("text"), every).alias("text"), F.array_distinct(F.transform(named, lambda e: e["entity"])).alias("entities"))
+    own = settle(own)
+    # Entities of the same rows have the same counts: they are counted as one group, so a long list of them costs as one.
+    where = own.select("row_key", F.explode("entities").alias("entity"))
+    alike = where.groupBy("entity").agg(F.xxhash64(F.count("*"), F.sum(F.xxhash64("row_key").cast("decimal(38,0)")), F.sum(F.xxhash64("row_key", F.lit(1)).cast("decimal(38,0)"))).alias("group"))
+    groups = settle(where.join(alike, "entity").select("row_key", "group").distinct())
+    near = own.select("row_key", "text").join(bounded(groups), "row_key").select("group", F.explode(_terms(F.col("text"))).alias("term"))
+
+    pairs = settle(near.groupBy("group", "term").agg(F.count("*").alias("n_te")))
+    sizes = pairs.groupBy("group").agg(F.sum("n_te").alias("n_e"))
+    pairs = settle(pairs.where(F.col("n_te") >= min_support).join(sizes, "group"))
     wanted = settle(pairs.select("term").distinct())
     words = docs.select(F.explode(F.split(F.lower(F.col(text)), r"[^\p{L}]+")).alias("term")).where(F.length("term") >= 3)
     counted = _counts(words, wanted)
     n = F.broadcast(counted.where(F.col("term").isNull()).select(F.col("n_t").alias("n_all")))
     scored = pairs.join(counted.where(F.col("term").isNotNull()), "term").crossJoin(n)
     share = F.log(F.col("n_te") * F.col("n_all") / (F.greatest("n_t", "n_te") * F.col("n_e"))) / F.log(F.greatest(F.col("n_all") / F.col("n_e"), F.lit(1.0 + 1e-9)))
-    told = settle(scored.select("entity", "term", share.alias("disclosure")).where(F.col("disclosure") >= generalise_at))
-    marks = near.join(bounded(told), ["entity", "term"])
-    marks = marks.groupBy("doc_id", "row_key", "start", "stop", F.col("term").alias("value")).agg(F.max("disclosure").alias("d"))
-    marks = marks.groupBy("doc_id", "row_key").agg(F.array_sort(F.collect_list(F.struct("start", "stop", "value", F.when(F.col("d") >= remove_at, "remove").otherwise("generalise").alias("level")))).alias("terms"))
-    marks = settle(marks).withColumnsRenamed({"doc_id": "m_id", "row_key": "m_key"})
-    out = base.join(bounded(marks), F.col("doc_id").eqNullSafe(F.col("m_id")) & (F.col("row_key") == F.col("m_key")), "left")
-    return out.select("doc_id", "text", *[f"s_{kind}" for kind in PATTERNS], F.coalesce("terms", F.array().cast("array<struct<start:bigint,stop:bigint,value:string,level:string>>")).alias("terms"), "kept")
+    told = settle(scored.select("term", share.alias("d")).where(F.col("d") >= generalise_at).groupBy("term").agg(F.max("d").alias("d")))
+    used = base.select("row_key", F.explode(F.array_distinct(_terms(F.col("text")))).alias("term")).join(bounded(told), "term")
+    used = settle(used.groupBy("row_key").agg(F.map_from_entries(F.collect_set(F.struct("term", "d"))).alias("told")).withColumnRenamed("row_key", "m_key"))
+    out = base.join(bounded(used), F.col("row_key") == F.col("m_key"), "left")
+    return out.select("doc_id", "text", *[f"s_{kind}" for kind in PATTERNS], _marks(F.col("text"), F.col("told"), every, remove_at).alias("terms"), "kept")
 
 
 def _entity(kind: str):

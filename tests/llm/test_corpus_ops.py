@@ -168,6 +168,24 @@ def test_pii_terms(spark):
     assert "jane" not in clean and "[EMAIL]" in clean and "zorkmid" not in clean
 
 
+def test_pii_terms_far_from_spans_and_in_other_rows(spark):
+    rng = random.Random(6)
+    common = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(40)]
+    filler = lambda n: " ".join(rng.choice(common) for _ in range(n))
+    texts = [f"jane@x.org bob@y.org {filler(60)} Zorkmid {filler(60)} frobnitz {filler(5)} frobnitz" for _ in range(4)]
+    texts += [f"{filler(60)} FROBNITZ {filler(3)}"] + [filler(120) for _ in range(400)]
+    rows = {r.doc_id: r for r in pii.find_pii(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    slots = Counter(w.lower() for x in texts for w in re.findall(r"[^\W\d_]{3,}", x))
+    near = Counter(w.lower() for x in texts[:4] for w in re.findall(r"[^\W\d_]{3,}", x.replace("jane@x.org", " ").replace("bob@y.org", " ")))
+    n_all, n_e = sum(slots.values()), sum(near.values())
+    want = {w for w, c in near.items() if c >= 2 and math.log(c * n_all / (slots[w] * n_e)) / math.log(n_all / n_e) >= 0.9}
+    assert {"zorkmid", "frobnitz"} <= want and not want & set(common)
+    for i, x in enumerate(texts):
+        got = [(t.start, t.stop, t.value) for t in rows[i].terms]
+        assert got == [(m.start(), m.end(), m.group().lower()) for m in re.finditer(r"[^\W\d_]{3,}", x) if m.group().lower() in want]
+    assert len(rows[4].terms) == 1
+
+
 # Decontamination
 
 

@@ -32,7 +32,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of linked documents the one of the smallest id stays; of repeated rows, one."""
-    members, _ = jaccard_classes(docs.select("doc_id", "text"))
+    members, _ = jaccard_classes(docs.select("doc_id", "text"), whole_links=False)
     lost = members.where(F.col("component_id").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("component_id")))
     kept = _without(docs, lost)
     again = settle(docs.groupBy(row_key("doc_id", "text").alias("_again")).agg(F.count("*").alias("_n")).where("_n > 1").select("_again"))

@@ -349,6 +349,23 @@ def test_jaccard(spark, monkeypatch, frequent, small, block):
     assert links.count() >= 1
 
 
+def test_jaccard_gives_every_link_of_large_families(spark):
+    rng = random.Random(11)
+    texts = []
+    for k in range(90):  # a family of over SMALL sets
+        w = [f"w{i}" for i in range(80)]
+        w[rng.randrange(80)] = f"x{k}"
+        texts.append(" ".join(w))
+    members, links = jaccard.jaccard_classes(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    sets = {i: {tuple(w[k : k + 5]) for k in range(len(w) - 4)} for i, w in ((i, t.split()) for i, t in enumerate(texts))}
+    want = {(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])}
+    doc = {r.id: r.doc_id for r in members.collect()}
+    got = [tuple(sorted((doc[r.a], doc[r.b]))) for r in links.collect()]
+    assert len(got) == len(set(got)) and set(got) == want and len(want) > 1000
+    n = Counter(x for p in want for x in p)
+    assert {r.doc_id: r.n_links for r in jaccard.link_counts(members, links).collect()} == {i: n[i] for i in sets}
+
+
 def test_jaccard_nulls_and_empty_tables(spark):
     df = spark.createDataFrame([(None, "a b c d e f"), (5, "A b c d e f"), (None, None), (9, "a b c d e f")], "doc_id long, text string")
     got = sorted(((r.doc_id or 0, r.n_shingles, r.component_id) for r in jaccard.jaccard_classes(df)[0].collect()), key=str)

@@ -14,9 +14,12 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-#: A table is broadcast only when its counted rows stay below this; else the join is shuffled.
+#: A table is broadcast only when its counted rows and bytes stay below these; else the join is shuffled.
 BROADCAST_ROWS = 1_000_000
+BROADCAST_BYTES = 64 << 20
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 _owned: dict[str, SparkSession] = {}
 
@@ -27,24 +30,25 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder of the cluster; a private one only where none is set, as in local tests."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """The shared folder of the cluster (spark.checkpoint.dir). A private one only in local mode, where one machine is all."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("skyreach.scratch.dir", None)
     if not root:
-        root = spark.conf.get("skyreach.scratch.dir", None)
-        if not root:
-            root = "file://" + tempfile.mkdtemp(prefix="skyreach-")
-            spark.conf.set("skyreach.scratch.dir", root)
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        root = "file://" + tempfile.mkdtemp(prefix="skyreach-")
+        spark.conf.set("skyreach.scratch.dir", root)
     return root.rstrip("/")
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def _drop_scratch() -> None:
     for path, spark in _owned.items():
-        try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # noqa: BLE001  the session may be gone already
-            pass
+        with contextlib.suppress(Exception):  # the session may be gone already
+            _delete(spark, path)
 
 
 atexit.register(_drop_scratch)
@@ -53,19 +57,48 @@ atexit.register(_drop_scratch)
 def settle(df: DataFrame, **options: str) -> DataFrame:
     """Write df once to the shared scratch folder, with Parquet options if any, and read it back.
 
-    This cuts the lineage and survives the loss of executors, since the files are not on them.
+    This cuts the lineage and survives the loss of executors, since the files are not on them. The shuffle files of the
+    write go as soon as it has ended, since nothing reads them again.
     """
     spark = df.sparkSession
     top = f"{scratch_root(spark)}/skyreach-{spark.sparkContext.applicationId}"
     _owned.setdefault(top, spark)
     path = f"{top}/{uuid.uuid4().hex}"
-    df.write.options(**options).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def bounded(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """df with a broadcast hint if its counted rows are within the bound. Pass settled frames: it runs a count."""
-    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.options(**options).parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._scratch_path = path
+    return out
+
+
+def discard(*settled: DataFrame) -> None:
+    """Delete scratch tables that nothing reads any more: whatever was derived from them must be settled itself."""
+    for df in settled:
+        _delete(df.sparkSession, df._scratch_path)
+
+
+def _width(value: Column, kind: T.DataType) -> Column:
+    """Bytes of a value, about."""
+    if isinstance(kind, (T.StringType, T.BinaryType)):
+        return F.octet_length(value) + 8
+    if isinstance(kind, T.ArrayType):
+        if isinstance(kind.elementType, T.StringType):
+            return F.octet_length(F.array_join(value, "")) + 16 * F.size(value)
+        return 16 * F.size(value) if not isinstance(kind.elementType, (T.ArrayType, T.MapType, T.StructType)) else F.octet_length(F.to_json(value))
+    if isinstance(kind, (T.MapType, T.StructType)):
+        return F.octet_length(F.to_json(value))
+    return F.lit(8)
+
+
+def bounded(df: DataFrame, rows: int = BROADCAST_ROWS, most_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """df with a broadcast hint if its counted rows and bytes are within the bounds. Pass settled frames: it runs a count."""
+    wide = sum((F.coalesce(_width(F.col(f"`{f.name}`"), f.dataType), F.lit(8)).cast("long") for f in df.schema.fields), F.lit(8).cast("long"))
+    seen = df.limit(rows + 1).agg(F.count("*").alias("n"), F.coalesce(F.sum(wide), F.lit(0)).alias("size")).first()
+    return F.broadcast(df) if seen.n <= rows and seen["size"] <= most_bytes else df
 
 
 def row_key(*cols: Column | str) -> Column:

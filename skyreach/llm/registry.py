@@ -20,4 +20,5 @@ QUERIES = {
 ORACLE = {
     "op1_chat_format": q_chat.SQL,
     "op4_decontaminate": q_winnow.SQL,
+    "op7_jaccard_join": q_jaccard.SQL,
 }

@@ -326,8 +326,10 @@ def brute_groups(rows, percent=80):
     return {i: (len(sets[i]), top(i)) for i in sets}
 
 
-@pytest.mark.parametrize("frequent,small,block", [(0, 64, 256), (60, 4, 7), (65536, 3, 256)])
-def test_jaccard(spark, monkeypatch, frequent, small, block):
+@pytest.mark.parametrize("frequent,small,block,hot", [(0, 64, 256, 1024), (60, 4, 7, 9), (65536, 3, 256, 5)])
+def test_jaccard(spark, monkeypatch, frequent, small, block, hot):
+    monkeypatch.setattr(jaccard, "HOT_TOKEN", hot)
+    monkeypatch.setattr(jaccard, "HOT_SET", hot)
     monkeypatch.setattr(jaccard, "FREQUENT", frequent)
     monkeypatch.setattr(jaccard, "SMALL", small)
     monkeypatch.setattr(jaccard, "BLOCK", block)
@@ -366,6 +368,19 @@ def test_jaccard_gives_every_link_of_large_families(spark):
     assert {r.doc_id: r.n_links for r in jaccard.link_counts(members, links).collect()} == {i: n[i] for i in sets}
 
 
+def test_parity_sketches_never_rule_out_a_link():
+    rng = np.random.default_rng(2)
+    for n in (1, 3, 100, 130, 1000, 40_000):
+        x = rng.integers(0, 1 << 63, n).astype(np.uint64)
+        y = np.concatenate([x[: max(1, int(0.9 * n))], rng.integers(0, 1 << 63, n // 10).astype(np.uint64)])
+        a, b = jaccard.parity_sketch(x).view(np.uint64), jaccard.parity_sketch(y).view(np.uint64)
+        while len(a) > len(b):
+            a = a[: len(a) // 2] ^ a[len(a) // 2 :]
+        while len(b) > len(a):
+            b = b[: len(b) // 2] ^ b[len(b) // 2 :]
+        assert sum(int(v).bit_count() for v in a ^ b) <= len(np.setxor1d(x, y))
+
+
 def test_jaccard_nulls_and_empty_tables(spark):
     df = spark.createDataFrame([(None, "a b c d e f"), (5, "A b c d e f"), (None, None), (9, "a b c d e f")], "doc_id long, text string")
     got = sorted(((r.doc_id or 0, r.n_shingles, r.component_id) for r in jaccard.jaccard_classes(df)[0].collect()), key=str)

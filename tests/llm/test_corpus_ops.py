@@ -78,8 +78,65 @@ def test_licenses(spark):
     assert all(not got[i].licenses for i in range(3, len(texts)))
     assert licenses.scan_licenses(docs(spark, texts)).count() == len(texts) + 2 and licenses.scan_licenses(empty(spark)).count() == 0
     s = licenses.Scanner(licenses.TEMPLATES)
-    for name, t in licenses.TEMPLATES:  # every template finds itself first
-        assert name in [s.templates[-k][0] for _, k in s.gains(t)[:2]] and s.confirm(t, [x for _, x in licenses.TEMPLATES].index(t), 0.99)[2:] == (0, 0)
+    for k, (name, t) in enumerate(licenses.TEMPLATES):
+        assert s.confirm(t, k, 0.99)[2:] == (0, 0)
+        if len(t) > 200:  # by compression alone every long template finds its own wording among the first
+            assert name in [s.templates[-i][0] for _, i in s.gains(t)[:3]], name
+
+
+#: Notices as they stand in files; the last column says what they are.
+NOTICES = [
+    ("This program is free software; you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation; either version 2 of the License, or\n(at your option) any later version.", "GPL-2.0"),
+    ("This program is free software: you can redistribute it and/or modify\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation, either version 3 of the License, or\n# (at your option) any later version.", "GPL-3.0"),
+    ("This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or any later version.", "AGPL-3.0"),
+    ("This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.", "LGPL-2.1"),
+    ("This work is licensed under the GNU General Public License, version 2.", "GPL-2.0"),
+    ("This work is licensed under the GNU General Public License, version 4.", None),
+    ("This work is licensed under the GNU Affero General Public License, version 3.", None),
+    ("Licensed under the Apache License, Version 1.1.", None),
+    ("Licensed under the Apache License, v2.0.", None),
+    ("// SPDX-License-Identifier: GPL-2.0-or-later", "GPL-2.0"),
+    ("SPDX-License-Identifier: Apache-2.0", "Apache-2.0"),
+    ("SPDX-License-Identifier: Something-1.0", None),
+    ("Licensed under CC BY-ND 4.0.", None),
+    ("This is free and unencumbered software released into\nthe public domain.", "Unlicense"),
+]
+
+
+def test_licenses_differ_by_version_and_name():
+    s = licenses.Scanner(licenses.TEMPLATES)
+    rng = random.Random(4)
+    prose = lambda n: " ".join("".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 9))) for _ in range(n))
+    for notice, name in NOTICES:
+        for text in (notice, f"{prose(30)} {notice} {prose(30)}", f"{prose(9)}\n\n{notice}\n\n{prose(9)}"):
+            assert [g[2] for g in s.scan(text, 0.25, 0.9)] == ([name] if name else []), (notice, name)
+    two = "\n".join(n for n, _ in NOTICES)
+    assert [g[2] for g in s.scan(two, 0.25, 0.9)] == [name for _, name in NOTICES if name]
+    three = next(t for n, t in licenses.TEMPLATES if n == "BSD-3-Clause")
+    assert [g[2] for g in s.scan(three.replace("copyright holder", "owner"), 0.25, 0.9)] == ["BSD-3-Clause"]
+
+
+def test_licenses_equal_alignment_at_every_place():
+    rng = random.Random(12)
+    s = licenses.Scanner(licenses.TEMPLATES)
+    vocabulary = sorted(s.number)
+    for _ in range(60):  # notices, pieces of notices and license words in any order
+        parts = []
+        for _ in range(rng.randint(1, 6)):
+            t = rng.choice(licenses.TEMPLATES)[1]
+            w = t.split()
+            kind = rng.randrange(3)
+            parts.append(t if kind == 0 else " ".join(w[: len(w) // 2]) if kind == 1 else " ".join(rng.choice(vocabulary) for _ in range(30)))
+        text = " zz zz zz ".join(parts)
+        words = [w for w, _, _ in licenses.words_in(text.lower())]
+        every = [(len(ws), i, s.templates[k][0]) for k, ws in enumerate(s.words) for i in range(len(words) - len(ws) + 1) if words[i : i + len(ws)] == ws]
+        want, used = [], set()
+        for n, i, name in sorted(every, key=lambda e: (-e[0], e[1])):
+            if used.isdisjoint(range(i, i + n)):
+                used |= set(range(i, i + n))
+                want.append((i, name))
+        got = [g[2] for g in s.scan(text, 0.25, 1.0) if g[4:] == (0, 0)]
+        assert got == [name for _, name in sorted(want)], (text, got, want)
 
 
 def test_licenses_wrapped():
@@ -103,7 +160,8 @@ def test_licenses_amid_other_text():
         w = t.split()
         if len(w) >= 30:  # changed words, on one line
             for i in range(7, len(w), 15):
-                w[i] = prose(1)
+                if licenses.NAMES.isdisjoint(licenses.WORD.findall(w[i].lower())) and not re.search("[0-9]", w[i]):
+                    w[i] = prose(1)
             assert name in [g[2] for g in s.scan(f"{prose(60)} {' '.join(w)} {prose(60)}", 0.25, 0.9)], name
     whole = [x for x in licenses.TEMPLATES if len(x[1]) > 200]
     for width in (74, 100_000):

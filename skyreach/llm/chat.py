@@ -16,6 +16,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from skyreach.llm.common import cut, running
+
 PART_TYPE = "struct<kind:string,text:string,ref:string,width:int,height:int,seconds:double,pages:int>"
 
 
@@ -120,18 +122,9 @@ def format_chats(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", ro
     whole = seen.groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "role", "body", "att"))).alias("ts"))
     shown = lambda x: F.concat(F.lit(t.opens), escape(x["role"]), F.lit(t.head_ends), x["body"], F.lit(t.closes))
     head = lambda x: F.length(escape(x["role"])) + F.lit(len(t.opens) + len(t.head_ends))
-    spans = F.aggregate(
-        "ts",
-        F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<start:bigint,stop:bigint>>").alias("out")),
-        lambda a, x: F.struct(
-            (a["at"] + head(x) + F.length(x["body"]) + F.lit(len(t.closes))).cast("long").alias("at"),
-            F.when(
-                x["role"] == t.trained_role,
-                F.concat(a["out"], F.array(F.struct((a["at"] + head(x)).cast("long").alias("start"), (a["at"] + head(x) + F.length(x["body"])).cast("long").alias("stop")))),
-            ).otherwise(a["out"]).alias("out"),
-        ),
-        lambda a: a["out"],
-    )
+    ends = running(F.transform("ts", lambda x: (head(x) + F.length(x["body"]) + F.lit(len(t.closes))).cast("long")), lambda a, b: a + b)
+    own = F.zip_with("ts", ends, lambda x, e: F.struct((e - len(t.closes) - F.length(x["body"])).alias("start"), (e - len(t.closes)).alias("stop"), (x["role"] == t.trained_role).alias("own")))
+    spans = F.transform(F.filter(own, lambda s: s["own"]), lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop")))
     attachments = F.flatten(F.transform("ts", lambda x: F.transform(x["att"], lambda p: F.struct(x["turn"].alias("turn_no"), p["kind"].alias("kind"), p["ref"].alias("ref"), p["tokens"].alias("tokens")))))
     out = whole.select(
         "conv_id",
@@ -143,22 +136,45 @@ def format_chats(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", ro
     return out.withColumn("attachment_tokens", F.aggregate("attachments", F.lit(0).cast("long"), lambda a, x: a + x["tokens"]))
 
 
-def parse_chat(formatted: Column, template: Template = Template()) -> Column:
-    """Turns of a formatted text as array<struct<role,text>>, unescaped; placeholders stay as they are."""
-    t = template
+def _turns(formatted: Column, t: Template, body: Callable[[Column], Column], name: str) -> Column:
     pieces = F.split(formatted, t.closes, -1)
     turns = F.slice(pieces, 1, F.greatest(F.size(pieces) - 1, F.lit(0)))
 
     def one(x: Column) -> Column:
-        cut = F.instr(x, t.head_ends)
+        cut_at = F.instr(x, t.head_ends)
         return F.struct(
-            unescape(x.substr(F.lit(len(t.opens) + 1), cut - F.lit(len(t.opens) + 1))).alias("role"),
-            unescape(x.substr(cut + F.lit(len(t.head_ends)), F.length(x))).alias("text"),
+            unescape(x.substr(F.lit(len(t.opens) + 1), cut_at - F.lit(len(t.opens) + 1))).alias("role"),
+            body(x.substr(cut_at + F.lit(len(t.head_ends)), F.length(x))).alias(name),
         )
 
     return F.transform(turns, one)
 
 
+def parse_chat(formatted: Column, template: Template = Template()) -> Column:
+    """Turns of a formatted text as array<struct<role,text>>, unescaped; placeholders stay as they are. Where texts may look
+    like placeholders, parse_parts tells them apart."""
+    return _turns(formatted, template, unescape, "text")
+
+
+def parse_parts(formatted: Column, template: Template = Template()) -> Column:
+    """Turns as array<struct<role,parts>>, parts being array<struct<kind,text,turn_no,part_no>>.
+
+    A text has kind 'text' and no numbers; a placeholder has its kind, the numbers of its turn and part, and no text. Texts
+    that follow one another come back as one; empty texts do not come back.
+    """
+
+    def part(x: Column) -> Column:
+        inner = F.split(x.substr(F.lit(2), F.length(x) - 2), "[:.]")
+        mark = F.startswith(x, F.lit("<"))
+        return F.struct(
+            F.when(mark, F.get(inner, F.lit(0))).otherwise("text").alias("kind"), F.when(~mark, unescape(x)).alias("text"),
+            F.when(mark, F.get(inner, F.lit(1))).cast("long").alias("turn_no"), F.when(mark, F.get(inner, F.lit(2))).cast("int").alias("part_no"),
+        )
+
+    # An escaped text holds neither '<' nor '>', so these part it from placeholders.
+    return _turns(formatted, template, lambda body: F.transform(F.filter(F.split(body, "(?=<)|(?<=>)", -1), lambda x: x != ""), part), "parts")
+
+
 def loss_text(formatted: Column, spans: Column) -> Column:
     """What the loss mask covers, unescaped and joined without separators."""
-    return F.array_join(F.transform(spans, lambda s: unescape(formatted.substr((s["start"] + 1).cast("int"), (s["stop"] - s["start"]).cast("int")))), "")
+    return F.array_join(F.transform(cut(formatted, spans), unescape), "")

@@ -7,7 +7,7 @@ import contextlib
 import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -113,6 +113,65 @@ def ascii_lower(text: Column) -> Column:
     return F.when(plain, F.lower(text)).otherwise(F.translate(text, up, up.lower()))
 
 
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body of a value that is evaluated once, however often body uses it."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def running(values: Column, op: Callable[[Column, Column], Column], block: int = 64) -> Column:
+    """op (associative, 0 its neutral element) over all values up to and with each one, for an array of longs.
+
+    Values are put together by blocks, then the blocks' ends, so that long arrays take little more than linear time.
+    """
+    none, zero = F.array().cast("array<bigint>"), F.lit(0).cast("long")
+    last = lambda a: F.coalesce(F.get(a, F.size(a) - 1), zero)
+
+    def whole(v: Column) -> Column:
+        parts = F.transform(F.sequence(F.lit(0), F.floor((F.size(v) - 1) / block).cast("int")), lambda k: F.slice(v, k * block + 1, F.lit(block)))
+        inner = F.transform(parts, lambda b: F.aggregate(b, none, lambda a, x: F.concat(a, F.array(op(last(a), x).cast("long")))))
+        return let(inner, lambda bs: F.flatten(F.zip_with(bs, before(bs), lambda b, t: F.transform(b, lambda x: op(t, x).cast("long")))))
+
+    def before(bs: Column) -> Column:
+        step = lambda a, b: F.struct(op(a["at"], last(b)).cast("long").alias("at"), F.concat(a["out"], F.array(a["at"])).alias("out"))
+        return F.aggregate(bs, F.struct(zero.alias("at"), none.alias("out")), step, lambda a: a["out"])
+
+    return let(values, lambda v: F.when(F.size(v) > 0, whole(v)).otherwise(none))
+
+
+def spans_of(text: Column, pattern: str) -> Column:
+    """array<struct<start,stop,value>> of the leftmost matches of a pattern, code points, stop exclusive."""
+
+    def placed(v: Column, g: Column) -> Column:
+        ends = running(F.zip_with(v, F.slice(g, F.lit(1), F.size(v)), lambda a, b: (F.length(a) + F.length(b)).cast("long")), lambda a, b: a + b)
+        return F.zip_with(v, ends, lambda a, e: F.struct((e - F.length(a)).alias("start"), e.alias("stop"), a.alias("value")))
+
+    return let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda v: let(F.split(text, pattern, -1), lambda g: placed(v, g)))
+
+
+def cut(text: Column, ranges: Column, block: int = 1024) -> Column:
+    """Substrings of a text at ranges array<struct<start,stop>>; the text is walked through once, not once for each range."""
+
+    def one(c: Column, r: Column) -> Column:
+        first, last = F.floor(r["start"] / block).cast("int"), F.floor((r["stop"] - 1) / block).cast("int")
+        own = F.array_join(F.slice(c, first + 1, last - first + 1), "")
+        return F.when(r["stop"] > r["start"], own.substr((r["start"] % block + 1).cast("int"), (r["stop"] - r["start"]).cast("int"))).otherwise("")
+
+    return let(F.regexp_extract_all(text, F.lit(f"(?s).{{1,{block}}}"), F.lit(0)), lambda c: F.transform(ranges, lambda r: one(c, r)))
+
+
+def replaced(text: Column, spans: Column, label: Callable[[Column, Column], Column]) -> Column:
+    """The text with label(span, stop of the spans before) for each of its spans, which may overlap; what spans cover goes."""
+    at = lambda m, i: F.coalesce(F.get(m, i - 1), F.lit(0).cast("long"))
+
+    def whole(s: Column, m: Column) -> Column:
+        gaps = F.transform(s, lambda x, i: F.struct(at(m, i).alias("start"), F.greatest(at(m, i), x["start"]).alias("stop")))
+        ranges = F.concat(gaps, F.array(F.struct(at(m, F.size(m)).alias("start"), F.length(text).cast("long").alias("stop"))))
+        return let(cut(text, ranges), lambda t: F.concat(F.array_join(F.transform(s, lambda x, i: F.concat(F.get(t, i), label(x, at(m, i)))), ""), F.get(t, F.size(s))))
+
+    done = let(F.array_sort(spans), lambda s: let(running(F.transform(s, lambda x: x["stop"]), lambda a, b: F.greatest(a, b)), lambda m: whole(s, m)))
+    return F.when(F.size(spans) > 0, done).otherwise(text)
+
+
 def compact_batches(df: DataFrame) -> DataFrame:
     """df, with Arrow batches of fewer rows from now on in its session where the default of 10,000 holds: texts are long."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"

@@ -66,6 +66,29 @@ def test_chat_parts(spark):
     assert out.attachment_tokens == 824 and [tuple(s) for s in out.loss_spans] == [(len(out.formatted) - 8,) * 2]
 
 
+def test_chat_parts_read_back(spark):
+    part = "struct<kind:string,text:string,ref:string,width:int,height:int,seconds:double,pages:int>"
+    blank = (None,) * 5
+    rows = [(1, 0, "user", [("text", "a<image:0.0>\\", *blank), ("image", None, *blank), ("text", "<audio:0.1>", *blank)]), (1, 1, "assistant", [("document", None, *blank), ("text", "", *blank)])]
+    out = chat.format_chats(spark.createDataFrame(rows, f"conv_id long, turn long, role string, content array<{part}>"), content="content")
+    got = out.select(chat.parse_parts(F.col("formatted")).alias("t")).first().t
+    assert [(x.role, [tuple(p) for p in x.parts]) for x in got] == [
+        ("user", [("text", "a<image:0.0>\\", None, None), ("image", None, 0, 1), ("text", "<audio:0.1>", None, None)]),
+        ("assistant", [("document", None, 1, 0)]),
+    ]
+
+
+def test_many_turns_and_many_matches_in_one_row(spark):
+    n = 30_000
+    turns = spark.range(n).select(F.lit(1).alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") % 2 == 0, "user").otherwise("assistant").alias("role"), F.concat(F.lit("é<"), F.col("id")).alias("text"))
+    r = chat.format_chats(turns).select("n_turns", F.size("loss_spans").alias("n"), chat.loss_text(F.col("formatted"), F.col("loss_spans")).alias("loss")).first()
+    assert (r.n_turns, r.n, r.loss) == (n, n // 2, "".join(f"é<{i}" for i in range(1, n, 2)))
+    text = " ".join(f"é user{i}@host.org +1 555 000 {i:04d}" for i in range(n))
+    found = pii.find_pii(spark.createDataFrame([(1, text)], "doc_id long, text string"))
+    r = found.select(*[F.size(f"s_{k}").alias(k) for k in PII], F.element_at("s_phone", -1).alias("last"), pii.sanitised(F.col("text"), {k: F.col(f"s_{k}") for k in PII}, F.col("terms")).alias("clean")).first()
+    assert (r.email, r.last.stop) == (n, len(text)) and "@" not in r.clean and r.clean.count("[EMAIL]") == n
+
+
 # Licenses
 
 
@@ -563,6 +586,15 @@ def test_pieces_round_trip(spark, vocabulary):
     assert pieces.encode_sampled(empty(spark), vocabulary).count() == 0
 
 
+def test_pieces_of_a_long_text_do_not_depend_on_segments(vocabulary):
+    rng = random.Random(3)
+    text = "".join(rng.choice(["ab ", "  ", "\n", "é", "word", " x\ty", "漢"]) for _ in range(3000))
+    whole = pieces.sample_chunk([5], [text], vocabulary, 17)[0]
+    for most in (1, 7, 100, 5000):
+        assert "".join(p for p, _ in pieces.segments(text, most)) == " " + text
+        assert (pieces.sample_long(5, text, vocabulary, 17, most=most) == whole).all()
+
+
 def test_pieces_follow_the_lattice_distribution(vocabulary):
     v, word = vocabulary, " ther"
 

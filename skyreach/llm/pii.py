@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from skyreach.llm.common import bounded, row_key, settle
+from skyreach.llm.common import bounded, replaced, row_key, settle, spans_of
 
 # Patterns of the base kinds. They match what the plain forms match; possessive quantifiers and the
 # conditions on where a match starts only keep the time linear.
@@ -60,18 +60,7 @@ def _valid(kind: str, value: Column) -> Column:
 
 def matches(kind: str, text: Column, checked: bool = True) -> Column:
     """Spans of one kind, code points, stop exclusive; matches that fail the check are dropped without a retry."""
-    pattern = PATTERNS[kind]
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    gaps = F.split(text, pattern, -1)
-    spans = F.aggregate(
-        F.arrays_zip(found.alias("v"), F.slice(gaps, 1, F.size(found)).alias("g")),
-        F.struct(F.lit(0).cast("long").alias("at"), F.array().cast(SPAN_TYPE).alias("out")),
-        lambda a, x: F.struct(
-            (a["at"] + F.length(x["g"]) + F.length(x["v"])).cast("long").alias("at"),
-            F.concat(a["out"], F.array(F.struct((a["at"] + F.length(x["g"])).cast("long").alias("start"), (a["at"] + F.length(x["g"]) + F.length(x["v"])).cast("long").alias("stop"), x["v"].alias("value")))).alias("out"),
-        ),
-        lambda a: a["out"],
-    )
+    spans = spans_of(text, PATTERNS[kind])
     may = F.contains(text, F.lit(NEEDS[kind])) if NEEDS[kind] else F.lit(True)
     if kind != "email":
         may = may & text.rlike("[0-9]")
@@ -84,37 +73,24 @@ def base_spans(docs: DataFrame, text: str) -> DataFrame:
     return docs.withColumns({f"s_{kind}": matches(kind, F.col(text)) for kind in PATTERNS})
 
 
-def _blanked(text: Column, spans: Column) -> Column:
-    """The text with a blank for each span."""
-    done = F.aggregate(
-        F.array_sort(spans),
-        F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out")),
-        lambda a, s: F.struct(
-            F.greatest(a["at"], s["stop"]).alias("at"),
-            F.when(s["start"] < a["at"], a["out"]).otherwise(F.concat(a["out"], text.substr((a["at"] + 1).cast("int"), (s["start"] - a["at"]).cast("int")), F.lit(" "))).alias("out"),
-        ),
-        lambda a: F.concat(a["out"], text.substr((a["at"] + 1).cast("int"), F.length(text))),
-    )
-    return F.when(F.size(spans) > 0, done).otherwise(text)
+def _masked(text: Column, spans: Column) -> Column:
+    """The text, as long as it is, with digits for all that spans cover: no term stands there, nor reaches into it."""
+    return replaced(text, spans, lambda x, before: F.repeat(F.lit("0"), F.greatest(F.lit(0), x["stop"] - F.greatest(before, x["start"])).cast("int")))
 
 
 def _terms(text: Column) -> Column:
     return F.transform(F.regexp_extract_all(text, F.lit(TERM), F.lit(0)), F.lower)
 
 
-def _marks(text: Column, told: Column, spans: Column, remove_at: float) -> Column:
-    """Where the terms of the map `told` (term to disclosure) stand in the text, base spans left out."""
-    found = F.regexp_extract_all(text, F.lit(TERM), F.lit(0))
-    gaps = F.split(text, TERM, -1)
-
-    def step(a: Column, x: Column) -> Column:
-        start, stop, d = (a["at"] + F.length(x["g"])).cast("long"), (a["at"] + F.length(x["g"]) + F.length(x["v"])).cast("long"), F.try_element_at(told, F.lower(x["v"]))
-        mark = F.struct(start.alias("start"), stop.alias("stop"), F.lower(x["v"]).alias("value"), F.when(d >= remove_at, "remove").otherwise("generalise").alias("level"))
-        return F.struct(stop.alias("at"), F.when(d.isNull(), a["out"]).otherwise(F.concat(a["out"], F.array(mark))).alias("out"))
-
+def _marks(masked: Column, told: Column, remove_at: float) -> Column:
+    """Where the terms of the map `told` (term to disclosure) stand in a masked text."""
     none = F.array().cast("array<struct<start:bigint,stop:bigint,value:string,level:string>>")
-    marks = F.aggregate(F.arrays_zip(found.alias("v"), F.slice(gaps, 1, F.size(found)).alias("g")), F.struct(F.lit(0).cast("long").alias("at"), none.alias("out")), step, lambda a: a["out"])
-    return F.when(told.isNull(), none).otherwise(F.filter(marks, lambda t: ~F.exists(spans, lambda s: (s["start"] < t["stop"]) & (t["start"] < s["stop"]))))
+    own = F.filter(spans_of(masked, TERM), lambda x: F.try_element_at(told, F.lower(x["value"])).isNotNull())
+    mark = lambda x: F.struct(
+        x["start"].alias("start"), x["stop"].alias("stop"), F.lower(x["value"]).alias("value"),
+        F.when(F.try_element_at(told, F.lower(x["value"])) >= remove_at, "remove").otherwise("generalise").alias("level"),
+    )
+    return F.when(told.isNull(), none).otherwise(F.transform(own, mark))
 
 
 def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_support: int = 2, generalise_at: float = 0.9, remove_at: float = 0.98, keep: Column | None = None) -> DataFrame:
@@ -124,13 +100,14 @@ def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_su
 
     terms: array<struct<start,stop,value,level>>, level 'generalise' or 'remove', sorted, never overlapping a base span.
     A null text is empty; a null id stays null. Repeated rows give repeated rows, and count as often in the statistics.
-    Empty tables give no rows. Other columns are ignored.
+    Empty tables give no rows. Other columns are ignored, whatever their names. Very long texts are taken whole, in
+    about linear time. Of matches that overlap within a kind the leftmost counts; spans of different kinds may overlap.
     """
     base = base_spans(docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"), (F.lit(None) if keep is None else keep).alias("kept")), "text")
     base = base.withColumn("row_key", row_key("doc_id", "text"))
     every = F.concat(*[F.col(f"s_{kind}") for kind in PATTERNS])
     named = F.concat(*[F.transform(f"s_{kind}", _entity(kind)) for kind in PATTERNS])
-    own = base.where(F.size(every) > 0).select("row_key", _blanked(F.col("text"), every).alias("text"), F.array_distinct(F.transform(named, lambda e: e["entity"])).alias("entities"))
+    own = base.where(F.size(every) > 0).select("row_key", _masked(F.col("text"), every).alias("text"), F.array_distinct(F.transform(named, lambda e: e["entity"])).alias("entities"))
     own = settle(own)
     # Entities of the same rows have the same counts: they are counted as one group, so a long list of them costs as one.
     where = own.select("row_key", F.explode("entities").alias("entity"))
@@ -151,7 +128,7 @@ def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_su
     used = base.select("row_key", F.explode(F.array_distinct(_terms(F.col("text")))).alias("term")).join(bounded(told), "term")
     used = settle(used.groupBy("row_key").agg(F.map_from_entries(F.collect_set(F.struct("term", "d"))).alias("told")).withColumnRenamed("row_key", "m_key"))
     out = base.join(bounded(used), F.col("row_key") == F.col("m_key"), "left")
-    return out.select("doc_id", "text", *[f"s_{kind}" for kind in PATTERNS], _marks(F.col("text"), F.col("told"), every, remove_at).alias("terms"), "kept")
+    return out.select("doc_id", "text", *[f"s_{kind}" for kind in PATTERNS], _marks(_masked(F.col("text"), every), F.col("told"), remove_at).alias("terms"), "kept")
 
 
 def _entity(kind: str):
@@ -185,16 +162,7 @@ def sanitised(text: Column, found: dict[str, Column], terms: Column) -> Column:
         *[F.transform(spans, _label(LABELS[kind])) for kind, spans in found.items()],
         F.transform(terms, lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop"), F.when(s["level"] == "remove", LABELS["remove"]).otherwise(LABELS["generalise"]).alias("label"))),
     ))
-    done = F.aggregate(
-        spans,
-        F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out")),
-        lambda a, s: F.struct(
-            F.greatest(a["at"], s["stop"]).alias("at"),
-            F.when(s["start"] < a["at"], a["out"]).otherwise(F.concat(a["out"], text.substr((a["at"] + 1).cast("int"), (s["start"] - a["at"]).cast("int")), s["label"])).alias("out"),
-        ),
-        lambda a: F.concat(a["out"], text.substr((a["at"] + 1).cast("int"), F.length(text))),
-    )
-    return F.when(F.size(spans) > 0, done).otherwise(text)
+    return replaced(text, spans, lambda x, before: F.when(x["start"] >= before, x["label"]).otherwise(""))
 
 
 def _label(label: str):

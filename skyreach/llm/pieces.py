@@ -227,12 +227,29 @@ def _uniform(seed: np.ndarray, count: np.ndarray) -> np.ndarray:
     return ((z ^ (z >> np.uint64(31))) >> np.uint64(11)).astype(np.float64) * 2.0**-53
 
 
-def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int, starts: Prefixes | None = None) -> list[np.ndarray]:
-    """Ids of each text. keys: what a row's random numbers depend on."""
+def segments(text: str, most: int = CHUNK_BYTES) -> Iterator[tuple[str, int]]:
+    """Runs of whole units of a text after the space that encoding puts first, and how many units precede; about `most` characters each."""
+    line, at, first, count = " " + text, 0, 0, 0
+    for k, m in enumerate(UNITS.finditer(line)):
+        if m.end() - at > most and m.start() > at:
+            yield line[at : m.start()], first
+            at, first = m.start(), k
+        count = k
+    if count >= first and len(line) > at:
+        yield line[at:], first
+
+
+def sample_long(key: int, text: str, v: Vocabulary, seed: int, starts: Prefixes | None = None, most: int = CHUNK_BYTES) -> np.ndarray:
+    """As sample_chunk for one text, a segment at a time, so that memory does not grow with the text's lattice."""
+    return np.concatenate([sample_chunk([key], [part], v, seed, starts, [first])[0] for part, first in segments(text, most)])
+
+
+def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int, starts: Prefixes | None = None, first_units: list[int] | None = None) -> list[np.ndarray]:
+    """Ids of each text. keys: what a row's random numbers depend on. first_units: texts are segments, after so many units."""
     known: dict[str, int] = {}
     uids, sizes = [], []
     for t in texts:
-        own = UNITS.findall(" " + t) if t else []
+        own = UNITS.findall(t if first_units else " " + t) if t else []
         uids += [known.setdefault(u, len(known)) for u in own]
         sizes.append(len(own))
     if not uids:
@@ -243,7 +260,7 @@ def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int, st
     row_seed = np.array([xxhash.xxh3_64_intdigest(k.to_bytes(8, "little", signed=True), seed) for k in keys], np.uint64)
     starts = np.cumsum([0, *sizes])
     seeds = np.repeat(row_seed, sizes)
-    number = (np.arange(len(unit)) - np.repeat(starts[:-1], sizes)).astype(np.uint64) << np.uint64(24)
+    number = (np.arange(len(unit)) - np.repeat(starts[:-1] - np.array(first_units or 0), sizes)).astype(np.uint64) << np.uint64(24)
     by_unit = np.argsort(unit, kind="stable")  # neighbours then read the same lattice
     edges, counts = lattices.draw(unit[by_unit], seeds[by_unit], number[by_unit])
     ids = lattices.ids[edges]
@@ -284,17 +301,22 @@ def encode_sampled(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_i
     """One row per row: doc_id, the columns in keep, pieces array<int>, n_pieces, lossless (decoding gave the text back).
 
     A null or empty text has no pieces. A null id counts as -1 for the random numbers. Repeated rows are segmented alike.
-    An empty table gives no rows.
+    An empty table gives no rows. A very long text is segmented whole, a run of units at a time. keep must not name the
+    result's own columns; other columns are ignored.
     """
     v = vocabulary
     keep = keep or []
-    frame = compact_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("_text"), *keep)
-    kinds = {f.name: f.dataType.simpleString() for f in frame.schema.fields}
+    made = {"doc_id", "pieces", "n_pieces", "lossless"} & set(keep)
+    if made:
+        raise ValueError(f"kept columns take names of the result: {sorted(made)}")
+    kinds = {f.name: f.dataType.simpleString() for f in docs.schema.fields}
+    # By place, so that kept columns may have any name.
+    frame = compact_batches(docs).select(F.col(doc_id).cast("long").alias("_0"), F.col(text).alias("_1"), *[F.col(f"`{k}`").alias(f"_{i}") for i, k in enumerate(keep, 2)])
 
     def chunk(batch: pa.RecordBatch, starts: Prefixes) -> pa.RecordBatch:
         texts = [t or "" for t in batch.column(1).to_pylist()]
         keys = [-1 if k is None else k for k in batch.column(0).to_pylist()]
-        found = sample_chunk(keys, texts, v, seed, starts)
+        found = [sample_long(keys[0], texts[0], v, seed, starts)] if len(texts) == 1 and len(texts[0]) > CHUNK_BYTES else sample_chunk(keys, texts, v, seed, starts)
         flat = np.concatenate(found) if found else np.empty(0, np.int32)
         ends = np.cumsum([0, *map(len, found)])
         ok = [decode(x.tolist(), v) == t.encode() for x, t in zip(found, texts)]

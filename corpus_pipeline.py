@@ -26,15 +26,19 @@ def _without(docs: DataFrame, keys: DataFrame) -> DataFrame:
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejected documents go."""
+    """Rejected documents go. Null and empty texts are judged like others; an empty table stays empty."""
     return _without(docs, classify(docs.select("doc_id", "text"), table(spark, sf_dir, "labels")).where(~F.col("accepted")))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked documents the one of the smallest id stays; of repeated rows, one."""
+    """Of each group of linked documents one stays: the one of the smallest id, of equal ids the one of the smallest key.
+
+    Documents without words are linked with nothing. Of repeated rows one stays. Groups without any id keep one row too.
+    """
     members, _ = jaccard_classes(docs.select("doc_id", "text"), whole_links=False)
-    lost = members.where(F.col("component_id").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("component_id")))
-    kept = _without(docs, lost)
+    linked = settle(members.where(F.col("root").isNotNull()).select("root", "row_key", F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_key").alias("place")))
+    first = linked.groupBy("root").agg(F.min("place").alias("first")).select(F.col("root").alias("of"), F.col("first.row_key").alias("stays"))
+    kept = _without(docs, linked.join(first, F.col("root") == F.col("of")).where(F.col("row_key") != F.col("stays")))
     again = settle(docs.groupBy(row_key("doc_id", "text").alias("_again")).agg(F.count("*").alias("_n")).where("_n > 1").select("_again"))
     if not again.limit(1).count():
         return kept
@@ -44,13 +48,13 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def benchmark_free(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a window of a benchmark item go."""
+    """Documents that hold a window of a benchmark item go; null and empty texts hold none."""
     found = decontaminate(docs.select("doc_id", "text"), table(spark, sf_dir, "benchmark").select("item_id", "text"))
     return _without(docs, found.where("contaminated"))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Personal data and the terms that disclose it are replaced; n_chars follows the text."""
+    """Personal data and the terms that disclose it are replaced; n_chars follows the text; null texts stay null."""
     found = find_pii(docs, keep=F.struct(*docs.columns))
     clean = sanitised(F.col("text"), {kind: F.col(f"s_{kind}") for kind in PATTERNS}, F.col("terms"))
     text = F.when(F.col("kept.text").isNotNull(), clean)
@@ -60,7 +64,7 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sampled segmentations of what is left."""
+    """Sampled segmentations of what is left; null and empty texts have no pieces. Columns named like the result's give way."""
     own = {"doc_id", "text", "pieces", "n_pieces", "lossless"}
     return encode_sampled(docs, load_vocabulary(MODEL), keep=[c for c in docs.columns if c not in own])
 

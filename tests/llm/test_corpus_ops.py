@@ -638,6 +638,20 @@ def test_pii_query(spark):
         assert r.base_sha256 == hashlib.sha256(",".join(listed).encode()).hexdigest() and r.spans.split(",")[: len(listed)] == (listed or [""])[: len(listed)]
 
 
+def test_one_of_each_group_stays_whatever_the_ids(spark):
+    import corpus_pipeline
+
+    base = [f"w{i}" for i in range(60)]
+    near = lambda k: " ".join([*base[:-1], f"x{k}"])
+    rows = [(1, near(1)), (1, near(2)), (2, near(3)), (1, "another text of few words only here"), (None, near(4)), (None, "no id and no copy of it"), (None, "no id and no copy of it"), (5, None), (5, None), (6, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("root", F.lit("clash"))
+    got = [(r.doc_id, r.text) for r in corpus_pipeline.near_duplicates(spark, df, SF).collect()]
+    linked = [g for g in got if g[1] and g[1].startswith("w0")]
+    assert len(linked) == 1 and linked[0] in rows[:2]
+    assert sorted((str(g) for g in got if g not in linked)) == sorted(map(str, [rows[3], rows[5], rows[7], rows[9]]))
+    assert corpus_pipeline.near_duplicates(spark, df.limit(0), SF).count() == 0
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 

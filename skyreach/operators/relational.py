@@ -50,6 +50,42 @@ def box_join(boxes: DataFrame, points: DataFrame, dims: Sequence[str], widths: S
     return near.unionByName(wide.select(*near.columns))
 
 
+def window_join(points: DataFrame, boxes: DataFrame, dims: Sequence[str], lo: Sequence[str], hi: Sequence[str], hit: Column, most_pairs: int = 150_000) -> DataFrame:
+    """Rows of points beside the rows of boxes (settled, few beside the points) whose closed box holds them and that meet `hit`.
+
+    A grid over the boxes' own extent parts the first two dimensions as finely as keeps the cells of all boxes together
+    within most_pairs; cells are then broadcast and every point probes one of them. With more boxes than that the join is
+    shuffled on the cells of a fine grid. Points beyond the extent are dropped by plain ranges, which reach the scan.
+    """
+    m = min(2, len(dims))
+    ends = boxes.agg(*[F.min(a).alias(f"lo{i}") for i, a in enumerate(lo)], *[F.max(b).alias(f"hi{i}") for i, b in enumerate(hi)]).first()
+    if ends["lo0"] is None:
+        return points.limit(0).join(boxes.limit(0), F.lit(True))
+    inside = points
+    for i, d in enumerate(dims):
+        inside = inside.where(F.col(d).between(F.lit(ends[f"lo{i}"]), F.lit(ends[f"hi{i}"])))
+    width = lambda i, g: max(1, -(-int(ends[f"hi{i}"] - ends[f"lo{i}"] + 1) // g))
+    place = lambda c, i, g: F.floor((F.col(c) - F.lit(ends[f"lo{i}"])) / width(i, g)).cast("int")
+
+    def cells(g: int) -> Column:
+        n = F.lit(1).cast("long")
+        for i in range(m):
+            n = n * (place(hi[i], i, g) - place(lo[i], i, g) + 1)
+        return n
+
+    grids = (64, 32, 16, 8, 4, 2, 1)
+    sizes = boxes.agg(*[F.sum(cells(g)).alias(f"n{g}") for g in grids]).first()
+    g = next((g for g in grids if sizes[f"n{g}"] <= most_pairs), None)
+    shared, g = g is None, g or 64
+    spread, at = boxes, inside
+    for i in range(m):
+        spread = spread.withColumn(f"_g{i}", F.explode(F.sequence(place(lo[i], i, g), place(hi[i], i, g))))
+        at = at.withColumn(f"_g{i}", place(dims[i], i, g))
+    keys = [f"_g{i}" for i in range(m)]
+    near = at.join(spread if shared else F.broadcast(spread), keys).drop(*keys)
+    return near.where(every([F.col(d).between(F.col(a), F.col(b)) for d, a, b in zip(dims, lo, hi)]) & hit)
+
+
 def staircase(df: DataFrame, keys: Sequence[str], a: str, b: str) -> DataFrame:
     """Steps of two-dimensional members in order: previous height and the area lost when a step is left out."""
     w = W.partitionBy(*keys).orderBy(a)

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from skyreach.functions.arrays import skyline_mask
 from skyreach.functions.geometry import PLAIN, Offset, closed_dominates, cols, in_window, window
 from skyreach.functions.scratch import small, written
+from skyreach.operators.relational import window_join
 from skyreach.operators.skyline import global_skyline, with_queries
 from skyreach.sources.space import PointSpace
 
@@ -44,21 +45,22 @@ def reverse_skyline_exact(p: PointSpace, q: DataFrame, offset: Offset = PLAIN) -
     return _result(rows.join(_blocker_side(p), hit, "left_anti"), p)
 
 
+def in_windows(p: PointSpace, cands: DataFrame, offset: Offset = PLAIN, extra: Column | None = None) -> DataFrame:
+    """Rows b_id, b_x.. of p beside the candidates (settled: qid, q1.., id, x1..) in whose window they lie."""
+    c = cands if "exclude_id" in cands.columns else cands.withColumn("exclude_id", F.lit(None).cast("long"))
+    lo, hi = window(p.x, cols("q", p.d), offset)
+    names = [f"w_lo{i}" for i in range(1, p.d + 1)], [f"w_hi{i}" for i in range(1, p.d + 1)]
+    c = c.withColumns(dict(zip(names[0], lo)) | dict(zip(names[1], hi)))
+    hit = (F.col("b_id") != F.col("id")) & (F.col("exclude_id").isNull() | (F.col("b_id") != F.col("exclude_id"))) & in_window(_bx(p), p.x, cols("q", p.d), offset)
+    return window_join(_blocker_side(p), c, [f"b_{x}" for x in p.dims], *names, hit if extra is None else hit & extra)
+
+
 def blockers(p: PointSpace, q: DataFrame, candidates: DataFrame, offset: Offset = PLAIN) -> DataFrame:
-    """(qid, id, b_id): which rows keep each candidate out. candidates: qid, q1.., id, x1..; a bounded table.
+    """(qid, id, b_id): which rows keep each candidate out. candidates: qid, q1.., id, x1.., settled.
 
-    The box around a candidate that the window cannot leave is tested first, as plain ranges on columns.
+    The box around a candidate that the window cannot leave is tested first, by cells and plain ranges.
     """
-    have = candidates.columns
-    c = candidates if "exclude_id" in have else candidates.withColumn("exclude_id", F.lit(None).cast("long"))
-    lo, hi = window(p.x, cols("q", p.d), offset)
-    c = c.withColumns({f"w_lo{i}": x for i, x in enumerate(lo, 1)} | {f"w_hi{i}": x for i, x in enumerate(hi, 1)})
-    inside = [b.between(F.col(f"w_lo{i}"), F.col(f"w_hi{i}")) for i, b in enumerate(_bx(p), 1)]
-    hit = inside[0]
-    for t in inside[1:]:
-        hit = hit & t
-    hit = hit & (F.col("b_id") != F.col("id")) & (F.col("exclude_id").isNull() | (F.col("b_id") != F.col("exclude_id"))) & in_window(_bx(p), p.x, cols("q", p.d), offset)
-    return _blocker_side(p).join(small(c), hit).select("qid", "id", "b_id")
+    return in_windows(p, candidates, offset).select("qid", "id", "b_id")
 
 
 def candidates_of(p: PointSpace, q: DataFrame, closed: bool = True, offset: Offset = PLAIN, keep: Column | None = None) -> DataFrame:
@@ -126,35 +128,45 @@ def reverse_skyline_naive(p: PointSpace, q: DataFrame, early_stop: bool = False,
 
 def reverse_skyband(p: PointSpace, q: DataFrame, b: int) -> DataFrame:
     """Rows with fewer than b blockers: (qid, id, x.., n_blockers). Candidates have fewer than b closed-side dominators."""
-    rows = with_queries(p, q)
-    qs = cols("q", p.d)
+    d, qs = p.d, cols("q", p.d)
     if b == 1:
         found = candidates_of(p, q)
     else:
-        strip = _pre_band(rows, p, b)
-        few = strip.alias("s").join(_blocker_side(p), closed_dominates(_bx(p), p.x, qs), "left").groupBy("qid", *[f"q{i}" for i in range(1, p.d + 1)], *p.df.columns).agg(F.count("b_id").alias("_n"))
-        found = written(few.where(F.col("_n") < b).drop("_n"))
+        strip = written(_pre_band(with_queries(p, q), p, b))
+        names = [f"w_lo{i}" for i in range(1, d + 1)], [f"w_hi{i}" for i in range(1, d + 1)]
+        boxes = strip.withColumns({n: F.least(x, z) for n, x, z in zip(names[0], p.x, qs)} | {n: F.greatest(x, z) for n, x, z in zip(names[1], p.x, qs)})
+        over = window_join(_blocker_side(p), boxes, [f"b_{x}" for x in p.dims], *names, closed_dominates(_bx(p), p.x, qs))
+        many = over.groupBy("qid", "id").agg(F.count("*").alias("_n")).where(F.col("_n") >= b).select("qid", "id")
+        found = written(strip.join(many, ["qid", "id"], "left_anti"))
     hits = blockers(p, q, found).groupBy("qid", "id").agg(F.count("*").alias("n"))
     return found.join(hits, ["qid", "id"], "left").select("qid", *p.df.columns, F.coalesce("n", F.lit(0)).cast("long").alias("n_blockers")).where(F.col("n_blockers") < b)
 
 
 def _pre_band(rows: DataFrame, p: PointSpace, b: int) -> DataFrame:
-    """Per partition batch: drop rows that at least b others of the batch dominate on their closed side."""
-    d = p.d
-    names, at = p.dims, [f"q{i}" for i in range(1, d + 1)]
+    """Per partition: drop rows that at least b others of the partition dominate on their closed side. What a batch leaves
+    is compared with the next ones."""
+    names, at = p.dims, [f"q{i}" for i in range(1, p.d + 1)]
+
+    def thin(pdf: pd.DataFrame) -> pd.DataFrame:
+        keep = np.ones(len(pdf), bool)
+        for idx in pdf.groupby("qid").indices.values():
+            o = pdf[names].to_numpy()[idx] - pdf[at].to_numpy()[idx]
+            for a in range(0, len(idx), 256):
+                c = o[a : a + 256]
+                inside = ((o[None] * c[:, None] >= 0) & (np.abs(o[None]) <= np.abs(c[:, None]))).all(axis=2)
+                real = (o != 0).any(axis=1)[None, :] & (o[None] != c[:, None]).any(axis=2)
+                keep[idx[a : a + 256]] = (inside & real).sum(axis=1) < b
+        return pdf[keep]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held = None
         for pdf in batches:
-            keep = np.ones(len(pdf), bool)
-            for idx in pdf.groupby("qid").indices.values():
-                x, q = pdf[names].to_numpy()[idx], pdf[at].to_numpy()[idx]
-                o = x - q
-                for a in range(0, len(idx), 256):
-                    c = o[a : a + 256]
-                    inside = ((o[None] * c[:, None] >= 0) & (np.abs(o[None]) <= np.abs(c[:, None]))).all(axis=2)
-                    real = (o != 0).any(axis=1)[None, :] & (o[None] != c[:, None]).any(axis=2)
-                    keep[idx[a : a + 256]] = (inside & real).sum(axis=1) < b
-            yield pdf[keep]
+            held = thin(pdf if held is None else pd.concat([held, pdf], ignore_index=True))
+            if len(held) > 20_000:  # too many to carry on
+                yield held
+                held = None
+        if held is not None:
+            yield held
 
     return rows.mapInPandas(run, rows.schema)
 
@@ -176,8 +188,10 @@ def bichromatic_reverse_skyline(c: PointSpace, p: PointSpace, q: DataFrame) -> D
         off = off | (n != z)
     rows = c.df.crossJoin(small(q.drop("exclude_id")))
     found = written(rows.join(small(near), between & off, "left_anti"))
-    hit = in_window(_bx(p), c.x, qs)
-    gone = _blocker_side(p).join(small(found.select("qid", "id", *c.dims, *[f"q{i}" for i in range(1, p.d + 1)])), hit).select("qid", "id").distinct()
+    lo, hi = window(c.x, qs)
+    names = [f"w_lo{i}" for i in range(1, p.d + 1)], [f"w_hi{i}" for i in range(1, p.d + 1)]
+    boxes = found.select("qid", "id", *c.dims, *[f"q{i}" for i in range(1, p.d + 1)]).withColumns(dict(zip(names[0], lo)) | dict(zip(names[1], hi)))
+    gone = window_join(_blocker_side(p), boxes, [f"b_{x}" for x in p.dims], *names, in_window(_bx(p), c.x, qs)).select("qid", "id").distinct()
     return found.join(gone, ["qid", "id"], "left_anti").select("qid", *c.df.columns)
 
 

@@ -13,9 +13,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from skyreach.functions.arrays import choose_exhaustive, choose_greedy, choose_optimal_2d, mix64, skyline_mask
-from skyreach.functions.geometry import PLAIN, Offset, cols, in_dominated, in_empty, in_residual, in_window
-from skyreach.functions.scratch import small
-from skyreach.operators.reverse import _allowed, _blocker_side, _bx, _result, candidates_of, points_in_memory
+from skyreach.functions.geometry import PLAIN, Offset, cols, in_dominated, in_empty, in_residual, window
+from skyreach.functions.scratch import small, written
+from skyreach.operators.relational import window_join
+from skyreach.operators.reverse import _blocker_side, _bx, _result, candidates_of, in_windows, points_in_memory
 from skyreach.operators.skyline import skyline_by
 from skyreach.sources.space import PointSpace
 
@@ -116,14 +117,22 @@ def read_sketches(spark: SparkSession, path: str, as_of: int | None = None) -> D
     return best.select("id", "s.*").where(F.col("m") >= 0)
 
 
+def look_up(sketches: DataFrame, ids: DataFrame) -> DataFrame:
+    """Sketches of the ids (settled, distinct): a narrow table is broadcast, and the store is read, never shuffled. Ids
+    within one range skip files and row groups of a store that is clustered by id."""
+    ends = ids.agg(F.min("id").alias("a"), F.max("id").alias("b")).first()
+    few = small(ids.withColumnRenamed("id", "s_id"))
+    return sketches.where(F.col("id").between(ends.a, ends.b)).join(few, F.col("id") == F.col("s_id"), "left_semi") if ends.a is not None else sketches.limit(0)
+
+
 def filter_verdict(cands: DataFrame, sketches: DataFrame, d: int, offset: Offset = PLAIN) -> DataFrame:
-    """cands (qid, q1.., id, x1..) with m, complete, sketch and verdict: drop, accept or refine.
+    """cands (settled; qid, q1.., id, x1..) with m, complete, sketch and verdict: drop, accept or refine.
 
     Drop: a member is preferred to q. Accept: q is preferred to a member, or all members are known and none is preferred.
     A row without a sketch is undecided.
     """
-    s = sketches.select(F.col("id").alias("s_id"), "m", "complete", "sketch")
-    both = small(cands).join(s, F.col("id") == F.col("s_id"), "left").drop("s_id")
+    s = look_up(sketches, cands.select("id").distinct()).select(F.col("id").alias("s_id"), "m", "complete", "sketch")
+    both = cands.join(s, F.col("id") == F.col("s_id"), "left").drop("s_id")
     both = both.withColumn("qo", F.array(*offset(cols("q", d), cols("x", d))))
     known = F.coalesce("sketch", F.array().cast("array<struct<id:bigint,o:array<bigint>>>"))
     both = both.withColumn("sketch", known)
@@ -132,23 +141,25 @@ def filter_verdict(cands: DataFrame, sketches: DataFrame, d: int, offset: Offset
 
 
 def refine(p: PointSpace, undecided: DataFrame, mode: str = "two_step", offset: Offset = PLAIN) -> DataFrame:
-    """(qid, id) of undecided rows that are blocked. mode: 'full' tests the whole window, 'residual' only what the sketch
-    leaves of it, 'two_step' the window's box first and then the rest; the answers are the same."""
+    """(qid, id) of undecided rows (settled) that are blocked. mode: 'full' tests the whole window, 'residual' only what the
+    sketch leaves of it, 'two_step' first finds rows whose window's box holds any point at all, and tests only these on what
+    the sketch leaves; the answers are the same."""
     if mode not in ("full", "residual", "two_step"):
         raise ValueError("mode is 'full', 'residual' or 'two_step'")
-    qs, d = cols("q", p.d), p.d
-    c = undecided if "exclude_id" in undecided.columns else undecided.withColumn("exclude_id", F.lit(None).cast("long"))
-    hit = (F.col("b_id") != F.col("id")) & _allowed(c)
+    keep = ["qid", "id", *p.dims, *[f"q{i}" for i in range(1, p.d + 1)], *(["exclude_id"] if "exclude_id" in undecided.columns else []), "qo", "sketch"]
+    c = undecided.select(*keep)
     if mode == "two_step":
-        for i, (b, x, z) in enumerate(zip(_bx(p), p.x, qs)):
-            lw, rw = offset.weights(i)
-            reach = F.element_at("qo", i + 1)
-            hit = hit & b.between(x - F.ceil(reach / lw), x + F.ceil(reach / rw))
-    if mode in ("residual", "two_step"):
-        hit = hit & in_residual(F.col("sketch"), F.array(*offset(_bx(p), p.x)))
-    hit = hit & in_window(_bx(p), p.x, qs, offset)
-    keep = ["qid", "id", *p.dims, *[f"q{i}" for i in range(1, d + 1)], "exclude_id", "qo", "sketch"]
-    return _blocker_side(p).join(small(c.select(*keep)), hit).select("qid", "id").distinct()
+        c = written(c.join(_occupied(p, c, offset), ["qid", "id"], "left_semi"))
+    left = None if mode == "full" else in_residual(F.col("sketch"), F.array(*offset(_bx(p), p.x)))
+    return in_windows(p, c, offset, left).select("qid", "id").distinct()
+
+
+def _occupied(p: PointSpace, c: DataFrame, offset: Offset) -> DataFrame:
+    """(qid, id) of rows whose window's box holds another point; coordinates alone, no sketch, travel with the boxes."""
+    lo, hi = window(p.x, cols("q", p.d), offset)
+    names = [f"w_lo{i}" for i in range(1, p.d + 1)], [f"w_hi{i}" for i in range(1, p.d + 1)]
+    boxes = c.select("qid", "id", *[x.alias(n) for n, x in zip([*names[0], *names[1]], [*lo, *hi])])
+    return window_join(_blocker_side(p), boxes, [f"b_{x}" for x in p.dims], *names, F.col("b_id") != F.col("id")).select("qid", "id").distinct()
 
 
 def sketched_reverse_skyline(p: PointSpace, sketches: DataFrame, q: DataFrame, mode: str = "two_step", closed: bool = True, offset: Offset = PLAIN) -> DataFrame:
@@ -157,6 +168,7 @@ def sketched_reverse_skyline(p: PointSpace, sketches: DataFrame, q: DataFrame, m
     if "exclude_id" in q.columns:  # a sketch may rest on the row left out, so such queries are refined
         found = found.withColumn("verdict", F.when(F.col("exclude_id").isNotNull(), "refine").otherwise(F.col("verdict")))
         found = found.withColumn("sketch", F.when(F.col("exclude_id").isNotNull(), F.array().cast("array<struct<id:bigint,o:array<bigint>>>")).otherwise(F.col("sketch")))
+    found = written(found)
     left = found.where("verdict = 'refine'")
     blocked = refine(p, left, mode, offset)
     sure = _result(found.where("verdict = 'accept'"), p)

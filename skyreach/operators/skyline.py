@@ -1,7 +1,9 @@
 """Static, dynamic and global skylines.
 
-The general form prunes inside every partition with a NumPy kernel, then merges survivors per key, first within salted
-parts; all of it commutes, so partitioning and retries do not matter. Two dimensions need no Python: a running minimum does.
+The general form prunes inside every partition with a NumPy kernel that keeps its survivors from batch to batch, then merges
+survivors per key in a tree whose width follows their number; where even that leaves too many for one task, blocks of them
+are compared pair by pair. All of it commutes, so partitioning and retries do not matter. Two dimensions need no Python: a
+running minimum does.
 """
 
 from __future__ import annotations
@@ -16,10 +18,12 @@ from pyspark.sql import functions as F
 
 from skyreach.functions.arrays import skyline_mask
 from skyreach.functions.geometry import PLAIN, Offset, cols, dominates, every, side
-from skyreach.functions.scratch import small
+from skyreach.functions.scratch import fits, small, written
 from skyreach.sources.space import PointSpace
 
-SALT = 8
+#: Rows of a key that one task merges; more are merged in parts first.
+MERGE_ROWS = 200_000
+FAN_IN = 16
 SLICES = 1024
 
 
@@ -32,35 +36,93 @@ def _pruned(pdf: pd.DataFrame, keys: Sequence[str], dims: Sequence[str]) -> pd.D
     return pdf.iloc[np.sort(np.concatenate(kept))]
 
 
-def skyline_by(df: DataFrame, keys: Sequence[str], dims: Sequence[str]) -> DataFrame:
-    """Rows of df that no other row of their key dominates, all columns kept (smaller is better)."""
-    keys, dims = list(keys), list(dims)
+def _survivors(keys: list[str], dims: list[str]) -> Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]]:
+    """Skyline of a whole partition by key; batches wait until they are as many as the survivors, so time stays linear in them."""
 
-    def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: list[pd.DataFrame] = []
+        waiting = kept = 0
         for pdf in batches:
-            yield _pruned(pdf, keys, dims)
+            held.append(pdf)
+            waiting += len(pdf)
+            if waiting >= max(kept, 10_000):
+                held = [_pruned(pd.concat(held, ignore_index=True), keys, dims)]
+                waiting, kept = 0, len(held[0])
+                if kept > MERGE_ROWS:  # too many to hold: later stages go on with them
+                    yield held.pop()
+                    kept = 0
+        if held:
+            yield _pruned(pd.concat(held, ignore_index=True), keys, dims)
+
+    return run
+
 
-    salted = df.mapInPandas(local, df.schema).withColumn("_salt", F.pmod(F.xxhash64(*dims, *keys), F.lit(SALT)))
-    first = salted.groupBy(*keys, "_salt").applyInPandas(lambda pdf: _pruned(pdf, [], dims), salted.schema).drop("_salt")
-    return first.groupBy(*keys).applyInPandas(lambda pdf: _pruned(pdf, [], dims), df.schema)
+def skyline_by(df: DataFrame, keys: Sequence[str], dims: Sequence[str]) -> DataFrame:
+    """Rows of df that no other row of their key dominates, all columns kept (smaller is better)."""
+    keys, dims = list(keys), list(dims)
+    merge = lambda pdf: _pruned(pdf, [], dims)
+    rows = written(df.mapInPandas(_survivors(keys, dims), df.schema))
+    most = _largest(rows, keys)
+    parts = -(-most // MERGE_ROWS)
+    while parts > 1:
+        salted = rows.withColumn("_salt", F.pmod(F.xxhash64(*dims, *keys), F.lit(parts)))
+        rows = written(salted.groupBy(*keys, "_salt").applyInPandas(merge, salted.schema).drop("_salt"))
+        before, most = most, _largest(rows, keys)
+        if most > MERGE_ROWS and most > before // 2:  # hardly anything dominates anything: merging does not pay
+            return _by_blocks(rows, keys, dims, -(-most // MERGE_ROWS))
+        parts = min(parts // FAN_IN, -(-most // MERGE_ROWS))
+    return rows.groupBy(*keys).applyInPandas(merge, df.schema)
+
+
+def _largest(rows: DataFrame, keys: list[str]) -> int:
+    return (rows.groupBy(*keys).count().agg(F.max("count")).first()[0] if keys else rows.count()) or 0
+
+
+def _by_blocks(rows: DataFrame, keys: list[str], dims: list[str], blocks: int) -> DataFrame:
+    """Skyline of many survivors: every block is compared with every block, each pair in a task; the dominated ones go."""
+    values = rows.select(*keys, *dims).distinct()
+    own = F.pmod(F.xxhash64(*dims), F.lit(blocks)).cast("int")
+    every_block = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    left = values.withColumn("_i", own).withColumn("_j", every_block).withColumn("_left", F.lit(True))
+    right = values.withColumn("_j", own).withColumn("_i", every_block).withColumn("_left", F.lit(False))
+
+    def beaten(pdf: pd.DataFrame) -> pd.DataFrame:
+        mine, others = pdf[pdf["_left"]], pdf[~pdf["_left"]]
+        both = np.vstack([mine[dims].to_numpy(), others[dims].to_numpy()])
+        if (pdf["_i"].iloc[0] == pdf["_j"].iloc[0]) or not len(mine):
+            both = mine[dims].to_numpy()
+        return mine.loc[~skyline_mask(both)[: len(mine)], [*keys, *dims]]
+
+    gone = left.unionByName(right).groupBy(*keys, "_i", "_j").applyInPandas(beaten, values.schema).distinct()
+    names = {c: f"_gone_{c}" for c in [*keys, *dims]}
+    return rows.join(gone.withColumnsRenamed(names), every([F.col(c).eqNullSafe(F.col(n)) for c, n in names.items()]), "left_anti")
+
+
+def _thinned(df: DataFrame, keys: list[str], a: str, b: str, slice_name: str) -> DataFrame:
+    """df, with a slice number within each key's range of a, without rows that the lowest row of their own slice or of an
+    earlier one beats."""
+    ends = df.groupBy(*keys).agg(F.min(a).alias("_lo"), F.max(a).alias("_hi"))
+    placed = df.join(small(ends), keys)
+    width = F.greatest((F.col("_hi") - F.col("_lo")) / SLICES, F.lit(1e-9))
+    placed = placed.withColumn(slice_name, F.floor((F.col(a) - F.col("_lo")) / width).cast("int")).drop("_lo", "_hi")
+    least = placed.groupBy(*keys, slice_name).agg(F.min(F.struct(F.col(b).alias("b"), F.col(a).alias("a"))).alias("_low"))
+    before = W.partitionBy(*keys).orderBy(slice_name).rangeBetween(W.unboundedPreceding, -1)
+    least = written(least.select(*keys, slice_name, F.min("_low.b").over(before).alias("_before"), F.col("_low.a").alias("_at")))
+    few = placed.join(small(least), [*keys, slice_name]).where((F.col("_before").isNull() | (F.col(b) < F.col("_before"))) & (F.col(a) <= F.col("_at")))
+    return few.drop("_before", "_at")
 
 
 def skyline_2d(df: DataFrame, keys: Sequence[str], a: str, b: str) -> DataFrame:
     """skyline_by for two numeric dimensions, by running minima.
 
-    A first pass over SLICES slices of each key drops rows beaten by the minimum of earlier slices, so that few rows reach
-    the exact window.
+    A first pass over SLICES slices of each key drops what the lowest rows of slices beat, so that few rows reach the
+    exact window; where many stay, as in skewed data, the slices are sliced again.
     """
     keys = list(keys) or ["_all"]
     src = df.withColumn("_all", F.lit(0)) if keys == ["_all"] else df
-    ends = src.groupBy(*keys).agg(F.min(a).alias("_lo"), F.max(a).alias("_hi"))
-    placed = src.join(small(ends) if keys != ["_all"] else F.broadcast(ends), keys)
-    width = F.greatest((F.col("_hi") - F.col("_lo")) / SLICES, F.lit(1e-9))
-    placed = placed.withColumn("_slice", F.floor((F.col(a) - F.col("_lo")) / width).cast("int"))
-    least = placed.groupBy(*keys, "_slice").agg(F.min(b).alias("_m"))
-    before = W.partitionBy(*keys).orderBy("_slice").rangeBetween(W.unboundedPreceding, -1)
-    least = least.select(*keys, "_slice", F.min("_m").over(before).alias("_before"))
-    few = placed.join(least, [*keys, "_slice"]).where(F.col("_before").isNull() | (F.col(b) < F.col("_before")))
+    few = written(_thinned(src, keys, a, b, "_slice"))
+    if not fits(few, MERGE_ROWS):
+        few = _thinned(few, [*keys, "_slice"], a, b, "_finer")
     smaller = W.partitionBy(*keys).orderBy(a).rangeBetween(W.unboundedPreceding, -1)
     own = W.partitionBy(*keys, a)
     out = few.withColumn("_less", F.min(b).over(smaller)).withColumn("_own", F.min(b).over(own))

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from skyreach import workloads as wl
 from skyreach.functions.geometry import arr_dominates, side
+from skyreach.functions.scratch import written
 from skyreach.operators import relational as rel
 from skyreach.operators import reverse as rv
 from skyreach.operators import skyline as sk
@@ -57,8 +58,7 @@ _BL = f"WITH p AS MATERIALIZED ({P2}), hit AS (SELECT DISTINCT p.id FROM p CROSS
 def _hits(s, sf):
     p = part2(s, sf)
     q = wl.median_query(s, "part2").drop("exclude_id")
-    every_row = p.df.crossJoin(F.broadcast(q))
-    return p, rv._blocker_side(p).join(every_row, (F.col("b_id") != F.col("id")) & rv.in_window(rv._bx(p), p.x, [F.col("q1"), F.col("q2")])).select("id").distinct()
+    return p, rv.blockers(p, q, written(p.df.crossJoin(F.broadcast(q)))).select("id").distinct()
 
 
 def _semi(s, sf):

@@ -129,8 +129,11 @@ def staircase_losses(o: np.ndarray, bound: np.ndarray, objective: str) -> np.nda
     return loss
 
 
-def choose_optimal_2d(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "dominated") -> tuple[np.ndarray, float]:
-    """Positions of k members that lose the least volume, and the loss: dynamic programming over the last chosen one."""
+def choose_optimal_2d(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "dominated", counter: list[int] | None = None) -> tuple[np.ndarray, float]:
+    """Positions of k members that lose the least volume, and the loss: dynamic programming over the last chosen one.
+
+    counter[0] grows with each pair of places that is compared.
+    """
     order = np.lexsort((o[:, 1], o[:, 0]))
     s, first = np.unique(o[order], axis=0, return_index=True)
     m = len(s)
@@ -143,6 +146,8 @@ def choose_optimal_2d(o: np.ndarray, k: int, bound: np.ndarray, objective: str =
     for t in range(1, k + 1):
         for i in range(1, m + 1):
             cost = best[:i, t - 1] + loss[:i, i]
+            if counter is not None:
+                counter[0] += i
             back[i, t] = int(np.argmin(cost))
             best[i, t] = cost[back[i, t]]
     ends = best[:, k] + loss[: m + 1, m + 1]
@@ -166,15 +171,18 @@ def exclusive_volume(x: np.ndarray, chosen: np.ndarray, bound: np.ndarray) -> fl
     return own - union_volume(inside[skyline_mask(inside)], bound) if len(inside) else own
 
 
-def choose_greedy(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "both") -> np.ndarray:
+def choose_greedy(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "both", counter: list[int] | None = None) -> np.ndarray:
     """Positions of k members, each the one that adds most volume to those chosen before; ties go to the first.
 
-    Gains only shrink as more is chosen, so a member is looked at again only when its last known gain leads.
+    Gains only shrink as more is chosen, so a member is looked at again only when its last known gain leads. counter[0]
+    grows with each gain that is computed.
     """
     low, up = np.asarray(o, np.float64), np.asarray(bound, np.float64)
     high, zero = -low, np.zeros(low.shape[1])
 
     def gain(j: int, picks: list[int]) -> float:
+        if counter is not None:
+            counter[0] += 1
         out = exclusive_volume(low[j], low[picks], up) if objective != "empty" else 0.0
         return out + (exclusive_volume(high[j], high[picks], zero) if objective != "dominated" else 0.0)
 
@@ -190,6 +198,23 @@ def choose_greedy(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "bo
     return np.array(picks, np.int64)
 
 
+def choose_probed(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "both", probes: int = 4096, seed: int = 5) -> np.ndarray:
+    """As choose_greedy, volumes counted on places drawn evenly below the bound; far faster from three dimensions on."""
+    at = np.random.default_rng(seed).random((probes, o.shape[1])) * np.asarray(bound, np.float64)
+    over, under = np.ones((len(o), probes), bool), np.ones((len(o), probes), bool)
+    for i in range(o.shape[1]):
+        over &= o[:, i, None] <= at[None, :, i]
+        under &= at[None, :, i] <= o[:, i, None]
+    zones = over | under if objective == "both" else over if objective == "dominated" else under
+    left, free, picks = np.ones(probes, bool), np.ones(len(o), bool), []
+    for _ in range(min(k, len(o))):
+        gains = np.where(free, (zones & left).sum(axis=1), -1)
+        picks.append(int(np.argmax(gains)))
+        free[picks[-1]] = False
+        left &= ~zones[picks[-1]]
+    return np.array(picks, np.int64)
+
+
 def choose_exhaustive(o: np.ndarray, k: int, bound: np.ndarray, objective: str = "dominated", most: int = 200_000) -> np.ndarray:
     """The best of all k-subsets; for checks on small sets."""
     from math import comb

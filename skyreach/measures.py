@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,7 +15,8 @@ from skyreach.functions.geometry import PLAIN, Offset, cols, residual_low, windo
 from skyreach.operators.reverse import candidates_of, points_in_memory, reverse_skyline_exact
 from skyreach.operators.skyline import global_skyline
 from skyreach.operators.sketch import build_sketches, choose, filter_verdict
-from skyreach.plans.layout import CellIndex, Log, build_cells, empty_windows, global_candidates, pruned_reverse_skyline
+from skyreach.functions.scratch import written
+from skyreach.plans.layout import CellIndex, Log, build_cells, pruned_reverse_skyline, sketched_reverse_skyline
 from skyreach.sources.space import PointSpace, queries_from, sample_queries
 
 
@@ -61,24 +63,35 @@ def window_sizes(p: PointSpace, q: DataFrame, k: int, method: str = "greedy", of
 
 
 def selection_quality(p: PointSpace, ks: Sequence[int], methods: Sequence[str], n_rows: int = 100, objective: str = "dominated") -> DataFrame:
-    """Mean share of zone volume that samples keep, over rows of smallest hash: (method, k, kept)."""
-    ids, xs = points_in_memory(p)
+    """Per method and k, over rows of smallest hash: mean share of zone volume that samples keep, and mean number of
+    iterations of the choice (gains computed by greedy, pairs compared by the optimal choice, subsets by the exhaustive one)."""
+    held = points_in_memory(p)
+    if held is None:
+        raise ValueError("too many points for this measure")
+    ids, xs = held
     lo, hi = xs.min(axis=0), xs.max(axis=0)
-    rows = p.points().orderBy(F.xxhash64("id"), "id").limit(n_rows).collect()
-    out = {}
-    for r in rows:
-        x = np.array([r[c] for c in p.dims])
-        keep = ids != r["id"]
-        o = np.abs(xs[keep] - x)
-        at = skyline_mask(o)
-        mine, o = ids[keep][at], o[at]
-        bound = np.maximum(x - lo, hi - x) + 1
-        full = kept_volume(o, bound, objective)
-        for m in methods:
-            for k in ks:
-                pick = choose(mine, o, k, m, bound, int(r["id"]), objective=objective)
-                out.setdefault((m, k), []).append(kept_volume(o[pick], bound, objective) / full if full else 1.0)
-    return p.df.sparkSession.createDataFrame([(m, k, float(np.mean(v))) for (m, k), v in out.items()], "method string, k int, kept double")
+    dims = p.dims
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            out = []
+            for own, x in zip(pdf["id"].to_numpy(), pdf[dims].to_numpy()):
+                keep = ids != own
+                o = np.abs(xs[keep] - x)
+                at = skyline_mask(o)
+                mine, o = ids[keep][at], o[at]
+                bound = np.maximum(x - lo, hi - x) + 1
+                full = kept_volume(o, bound, objective)
+                for m in methods:
+                    for k in ks:
+                        count = [0]
+                        pick = choose(mine, o, k, m, bound, int(own), objective=objective, counter=count)
+                        out.append((m, k, len(o), count[0], kept_volume(o[pick], bound, objective) / full if full else 1.0))
+            yield pd.DataFrame(out, columns=["method", "k", "m", "iterations", "kept"])
+
+    rows = p.points().orderBy(F.xxhash64("id"), "id").limit(n_rows).repartition(p.df.sparkSession.sparkContext.defaultParallelism, "id")
+    each = rows.mapInPandas(run, "method string, k int, m long, iterations long, kept double")
+    return each.groupBy("method", "k").agg(F.avg("kept").alias("kept"), F.avg("iterations").alias("iterations"), F.avg("m").alias("m"))
 
 
 def storage(sketches: DataFrame, d: int) -> DataFrame:
@@ -87,27 +100,12 @@ def storage(sketches: DataFrame, d: int) -> DataFrame:
     return sketches.agg(F.count("*").alias("rows"), F.sum(n).alias("members"), F.sum((n * (d + 1) + d + 1) * 8).cast("long").alias("bytes"), F.sum(F.col("m")).cast("long").alias("members_full"))
 
 
-def sketched_on_cells(ix: CellIndex, sketches: DataFrame, q: list[int], log: Log | None = None) -> list:
-    """Sketched search over cells: candidates, verdicts, and windows only for what is left."""
-    log = log or Log()
-    spark = ix.rows.sparkSession
-    cands = global_candidates(ix, q, log=log)
-    if not cands:
-        return []
-    frame = spark.createDataFrame([tuple(r) for r in cands], ix.space.df.schema).crossJoin(queries_from(spark, [q]).drop("exclude_id"))
-    verdicts = {r.id: r for r in filter_verdict(frame, sketches, ix.space.d).select("id", "verdict", "sketch").collect()}
-    log.counts |= {f"n_{t}": sum(v.verdict == t for v in verdicts.values()) for t in ("drop", "accept", "refine")}
-    left = [r for r in cands if verdicts[r["id"]].verdict == "refine"]
-    known = {i: [s.o for s in v.sketch] for i, v in verdicts.items() if v.verdict == "refine"}
-    blocked = empty_windows(ix, q, left, log=log, sketches=known)
-    return [r for r in cands if verdicts[r["id"]].verdict == "accept" or verdicts[r["id"]].verdict == "refine" and not blocked[r["id"]]]
-
-
 def page_costs(p: PointSpace, n_queries: int, ks: Sequence[int], per_dim: int | None = None, method: str = "greedy", seed: int = 1) -> DataFrame:
-    """Cost per query for k = 0 (pruned search) and sketched search with each k: mean and total.
+    """Cost per query of the distributed searches over cells, for k = 0 (pruned) and sketched with each k: mean and total.
 
     accesses counts 4 KB pages as a search without batching would: cells read for candidates, cells of each window on its
     own, and one page for each sketch looked up. pages counts what our plan reads, which shares cells between windows.
+    The costs over a tree of pages, query by query, are in experiments.py.
     """
     ix = build_cells(p, per_dim or max(2, round(256 ** (1 / p.d))))
     queries = [[r[f"q{i}"] for i in range(1, p.d + 1)] for r in sample_queries(p, n_queries, seed).collect()]
@@ -120,7 +118,7 @@ def page_costs(p: PointSpace, n_queries: int, ks: Sequence[int], per_dim: int |
         accesses, pages, cells, results = [], [], [], 0
         for q in queries:
             log = Log()
-            got = pruned_reverse_skyline(ix, q, log=log).count() if not k else len(sketched_on_cells(ix, sketches, q, log))
+            got = pruned_reverse_skyline(ix, q, log=log).count() if not k else sketched_reverse_skyline(ix, sketches, q, log=log).count()
             looked_up = log.counts["candidates"] if k else 0
             accesses.append(ix.pages(log.visits) + ix.pages(log.window_visits) + looked_up)
             pages.append(ix.pages(set(log.visits) | log.window_cells) + looked_up)
@@ -128,10 +126,32 @@ def page_costs(p: PointSpace, n_queries: int, ks: Sequence[int], per_dim: int |
             results += got
         if sketches is not None:
             sketches.unpersist()
-        rows.append((k, float(np.mean(accesses)), int(np.sum(accesses)), float(np.mean(pages)), float(np.mean(cells)), len(ix.cell), results))
+        rows.append((k, float(np.mean(accesses)), int(np.sum(accesses)), float(np.mean(pages)), float(np.mean(cells)), len(ix.cells.key), results))
     return spark.createDataFrame(rows, "k int, mean_accesses double, total_accesses long, mean_pages double, mean_cells double, cells long, results long")
 
 
+def update_costs(p: PointSpace, changes: DataFrame) -> DataFrame:
+    """Per inserted or deleted row (id, x1..; not among p): rows whose sketch an update looks at (its global skyline), and
+    rows whose sketch it must rebuild (its reverse skyline)."""
+    q = changes.select(F.col("id").alias("qid"), *[F.col(x).alias(f"q{i}") for i, x in enumerate(p.dims, 1)], F.lit(None).cast("long").alias("exclude_id"))
+    return candidate_sizes(p, q).select(F.col("qid").alias("id"), F.col("n_strict").alias("n_checked"), F.col("n_closed").alias("n_checked_closed"), F.col("n_reverse").alias("n_rebuilt"))
+
+
+def update_drift(p: PointSpace, changes: DataFrame, q: DataFrame, k: int, method: str = "greedy") -> DataFrame:
+    """Verdicts over the candidates of q after the changes (id, x1..) joined p: sketches kept up cheaply, and rebuilt ones."""
+    from skyreach.operators.maintain import apply_insert
+
+    after = PointSpace(p.points().unionByName(changes.select("id", *p.dims)), p.d, p.mode)
+    found = candidates_of(after, q)
+    centers = found.select("id", *p.dims).distinct()
+    old = written(build_sketches(p, k, method, centers=centers.join(changes.select("id"), "id", "left_anti")))
+    out = None
+    for how, s in (("cheap", apply_insert(p, old, changes, k, method, mode="cheap")), ("exact", build_sketches(after, k, method, centers=centers))):
+        v = filter_verdict(found, s, p.d).agg(*[F.count_if(F.col("verdict") == t).alias(f"n_{t}") for t in ("drop", "accept", "refine")]).withColumn("upkeep", F.lit(how))
+        out = v if out is None else out.unionByName(v)
+    return out.select("upkeep", "n_drop", "n_accept", "n_refine")
+
+
 def wrong_answers(p: PointSpace, q: DataFrame, found: DataFrame) -> DataFrame:
     """False hits and false dismissals of an answer against the definition."""
     truth, got = reverse_skyline_exact(p, q).select("qid", "id"), found.select("qid", "id")

@@ -7,12 +7,11 @@ out. After a cheap edit samples are still members, but a sketch is no longer kno
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from skyreach.functions.geometry import arr_dominates
+from skyreach.functions.scratch import fits, small
 from skyreach.operators.reverse import reverse_skyline_two_phase
 from skyreach.operators.sketch import build_sketches
 from skyreach.sources.space import PointSpace
@@ -39,17 +38,23 @@ def apply_insert(p: PointSpace, sketches: DataFrame, new: DataFrame, k: int | No
         return _rebuilt(after, sketches, ids, k, method, **more).unionByName(own)
     if mode != "cheap":
         raise ValueError("mode is 'exact' or 'cheap'")
-    out = sketches
-    for r in new.orderBy("id").collect():  # a change table is small and its order matters
-        o = F.transform(F.zip_with("center", F.array(*[F.lit(int(r[x])).cast("long") for x in p.dims]), lambda c, x: F.abs(c - x)), lambda v: v)
-        out = out.withColumn("_o", o)
-        blocked = F.exists("sketch", lambda s: arr_dominates(s["o"], F.col("_o")))
-        beats = F.exists("sketch", lambda s: arr_dominates(F.col("_o"), s["o"]))
-        entry = F.struct(F.lit(r["id"]).cast("long").alias("id"), F.col("_o").alias("o"))
-        edited = F.array_append(F.filter("sketch", lambda s: ~arr_dominates(F.col("_o"), s["o"])), entry)
-        fits = edited if k is None else F.slice(edited, 1, max(k, 1))
-        # In neither zone x may be a member that the sample does not hold, so the sketch is not complete any more.
-        out = out.withColumns({"sketch": F.when(beats, fits).otherwise(F.col("sketch")), "complete": F.col("complete") & blocked}).drop("_o")
+    # All changes travel as one array, in the order of their ids; each sketch takes them one after the other.
+    change = new.agg(F.array_sort(F.collect_list(F.struct("id", F.array(*p.dims).alias("x")))).alias("_new"))
+    if not fits(new):
+        raise ValueError("too many rows for the cheap upkeep: use the exact one")
+    kind = "struct<sketch:array<struct<id:bigint,o:array<bigint>>>,complete:boolean>"
+    start = F.struct("sketch", "complete").cast(kind)
+
+    def take(a: Column, row: Column) -> Column:
+        o = F.zip_with("center", row["x"], lambda c, x: F.abs(c - x))
+        blocked = F.exists(a["sketch"], lambda s: arr_dominates(s["o"], o))
+        beats = F.exists(a["sketch"], lambda s: arr_dominates(o, s["o"]))
+        edited = F.array_append(F.filter(a["sketch"], lambda s: ~arr_dominates(o, s["o"])), F.struct(row["id"].cast("long").alias("id"), o.alias("o")))
+        # In neither zone the row may be a member that the sample does not hold, so the sketch is not complete any more.
+        return F.struct(F.when(beats, edited if k is None else F.slice(edited, 1, max(k, 1))).otherwise(a["sketch"]).alias("sketch"), (a["complete"] & blocked).alias("complete")).cast(kind)
+
+    out = sketches.crossJoin(F.broadcast(change)).withColumn("_a", F.aggregate("_new", start, take))
+    out = out.select("id", "center", "m", F.col("_a.complete").alias("complete"), F.col("_a.sketch").alias("sketch"))
     return out.unionByName(own)
 
 
@@ -62,15 +67,9 @@ def apply_delete(p: PointSpace, sketches: DataFrame, gone: DataFrame, k: int | N
         return _rebuilt(after, rest, affected_rows(after, gone).select("id").distinct(), k, method, **more)
     if mode != "cheap":
         raise ValueError("mode is 'exact' or 'cheap'")
-    lost = [F.lit(r["id"]).cast("long") for r in ids.orderBy("id").collect()]
-    held: Column = reduce(lambda a, b: a | b, [F.exists("sketch", _is(x)) for x in lost], F.lit(False))
-    left = reduce(lambda a, x: F.filter(a, _is_not(x)), lost, F.col("sketch"))
-    return rest.withColumns({"sketch": left, "complete": F.col("complete") & ~held})
-
-
-def _is(x: Column):
-    return lambda s: s["id"] == x
-
-
-def _is_not(x: Column):
-    return lambda s: s["id"] != x
+    # A member that went is one row of a join, however many rows went.
+    held = sketches.select("id", F.explode("sketch").alias("s")).join(small(ids.select(F.col("id").alias("gone"))), F.col("s.id") == F.col("gone"))
+    held = held.groupBy("id").agg(F.collect_set("gone").alias("_gone"))
+    both = rest.join(held, "id", "left")
+    kept = F.filter("sketch", lambda s: ~F.array_contains(F.col("_gone"), s["id"]))
+    return both.select("id", "center", "m", (F.col("complete") & F.col("_gone").isNull()).alias("complete"), F.when(F.col("_gone").isNull(), F.col("sketch")).otherwise(kept).alias("sketch"))

@@ -104,6 +104,13 @@ def tie_ratio(df: DataFrame, dims: Sequence[str], rsd: float = 0.02) -> DataFram
     return r.select(F.explode(F.array(*[F.struct(F.lit(d).alias("dim"), (1 - F.col(d) / F.col("n")).alias("ties")) for d in dims])).alias("t")).select("t.*")
 
 
+def hash_slice(df: DataFrame, parts: int, keep: int = 1, id: str = "id", seed: int = 1) -> DataFrame:
+    """`keep` of `parts` slices of the rows, chosen by an integer mix of the id alone: the same rows on any cluster and in
+    any order, unlike sample()."""
+    mixed = F.pmod((F.pmod(F.col(id), F.lit(1_000_003)) + seed) * F.lit(7_919_777), F.lit(1_000_003))
+    return df.where(F.pmod(mixed, F.lit(parts)) < keep)
+
+
 def profile(df: DataFrame, dims: Sequence[str], id: str = "id") -> DataFrame:
     """Dimensions as rows: (id, dim, value)."""
     return df.unpivot([id], list(dims), "dim", "value")

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from skyreach.functions.arrays import skyline_mask
@@ -195,6 +195,16 @@ def bichromatic_reverse_skyline(c: PointSpace, p: PointSpace, q: DataFrame) -> D
     return found.join(gone, ["qid", "id"], "left_anti").select("qid", *c.df.columns)
 
 
+def explain_reverse(p: PointSpace, q: DataFrame, offset: Offset = PLAIN) -> tuple[DataFrame, Observation]:
+    """(qid, id, verdict, n_blockers) of every candidate, and an observation that, once the rows are read, has how many
+    candidates, members and blockers there were; retried tasks are not counted twice."""
+    found = candidates_of(p, q, offset=offset)
+    n = blockers(p, q, found, offset).groupBy("qid", "id").agg(F.count("*").alias("n"))
+    rows = found.join(n, ["qid", "id"], "left").select("qid", "id", F.when(F.col("n").isNull(), "member").otherwise("blocked").alias("verdict"), F.coalesce("n", F.lit(0)).alias("n_blockers"))
+    seen = Observation()
+    return rows.observe(seen, F.count(F.lit(1)).alias("candidates"), F.count_if(F.col("verdict") == "member").alias("members"), F.sum("n_blockers").alias("blockers")), seen
+
+
 def influence(p: PointSpace, q: DataFrame, rsl: DataFrame | None = None) -> DataFrame:
     """(qid, n_members) for every query, those without members included."""
     found = rsl if rsl is not None else reverse_skyline_two_phase(p, q)

@@ -6,13 +6,14 @@ sketch rows: id, center array<bigint>, m (members in all), complete (all of them
 from __future__ import annotations
 
 from collections.abc import Iterator
+from math import comb
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skyreach.functions.arrays import choose_exhaustive, choose_greedy, choose_optimal_2d, mix64, skyline_mask
+from skyreach.functions.arrays import choose_exhaustive, choose_greedy, choose_optimal_2d, choose_probed, mix64, skyline_mask
 from skyreach.functions.geometry import PLAIN, Offset, cols, in_dominated, in_empty, in_residual, window
 from skyreach.functions.scratch import small, written
 from skyreach.operators.relational import window_join
@@ -21,11 +22,12 @@ from skyreach.operators.skyline import skyline_by
 from skyreach.sources.space import PointSpace
 
 SCHEMA = "id long, center array<bigint>, m int, complete boolean, sketch array<struct<id:bigint,o:array<bigint>>>"
-METHODS = ("random", "stride", "optimal", "greedy", "exhaustive", "first_k")
+METHODS = ("random", "stride", "optimal", "greedy", "probed", "exhaustive", "first_k")
 
 
-def choose(ids: np.ndarray, o: np.ndarray, k: int | None, method: str, bound: np.ndarray, own: int, seed: int = 1, dim: int = 0, objective: str = "both") -> np.ndarray:
-    """Positions of the members to keep; ids break ties, so the choice does not depend on row order."""
+def choose(ids: np.ndarray, o: np.ndarray, k: int | None, method: str, bound: np.ndarray, own: int, seed: int = 1, dim: int = 0, objective: str = "both", counter: list[int] | None = None) -> np.ndarray:
+    """Positions of the members to keep; ids break ties, so the choice does not depend on row order. counter[0] grows with
+    the iterations of the choice."""
     m = len(ids)
     if k is None or m <= k:
         return np.argsort(ids, kind="stable")
@@ -41,10 +43,14 @@ def choose(ids: np.ndarray, o: np.ndarray, k: int | None, method: str, bound: np
     elif method == "optimal":
         if o.shape[1] != 2:
             raise ValueError("the optimal choice is for two dimensions")
-        pick = choose_optimal_2d(o, k, bound, objective)[0]
+        pick = choose_optimal_2d(o, k, bound, objective, counter)[0]
     elif method == "greedy":
-        pick = choose_greedy(o, k, bound, objective)
+        pick = choose_greedy(o, k, bound, objective, counter)
+    elif method == "probed":
+        pick = choose_probed(o, k, bound, objective)
     elif method == "exhaustive":
+        if counter is not None:
+            counter[0] += comb(m, k)
         pick = choose_exhaustive(o, k, bound, objective)
     elif method == "first_k":
         pick = np.lexsort((ids, o.sum(axis=1)))[:k]

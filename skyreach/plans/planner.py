@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from skyreach.operators.reverse import reverse_skyline_exact, reverse_skyline_two_phase
 from skyreach.operators.sketch import sketched_reverse_skyline
+from skyreach.plans import layout
 from skyreach.plans.layout import CellIndex, pruned_reverse_skyline
 from skyreach.sources.space import PointSpace
 
@@ -28,12 +30,11 @@ def reverse_skyline(p: PointSpace, q: DataFrame, index: CellIndex | None = None,
     how = choose(p, index, sketches, len(rows))
     if how == "exact":
         return reverse_skyline_exact(p, q)
-    if how == "sketched":
-        return sketched_reverse_skyline(p, sketches, q)
-    if how == "pruned" and rows:
+    if index is not None and len(rows) == 1 and how in ("sketched", "pruned"):
         r = rows[0].asDict()
-        found = pruned_reverse_skyline(index, [r[f"q{i}"] for i in range(1, p.d + 1)], exclude=r.get("exclude_id"))
-        from pyspark.sql import functions as F
-
+        at, left_out = [r[f"q{i}"] for i in range(1, p.d + 1)], r.get("exclude_id")
+        found = pruned_reverse_skyline(index, at, exclude=left_out) if how == "pruned" else layout.sketched_reverse_skyline(index, sketches, at, exclude=left_out)
         return found.withColumn("qid", F.lit(r["qid"]).cast("long"))
+    if how == "sketched":
+        return sketched_reverse_skyline(p, sketches, q)
     return reverse_skyline_two_phase(p, q)

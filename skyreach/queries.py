@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from skyreach import workloads as wl
 from skyreach.functions.geometry import Offset
-from skyreach.functions.scratch import written
+from skyreach.functions.scratch import new_path, written
 from skyreach.operators import maintain, sketch
 from skyreach.operators import reverse as rv
 from skyreach.operators import skyline as sk
@@ -30,13 +30,13 @@ def shown(df: DataFrame, name: str, with_q: bool = True) -> DataFrame:
     return df.select(*(["qid"] if with_q else []), *([] if name.startswith("lineitem") else ["id"]), *dims)
 
 
-#: Sets too large for SQL that compares all pairs: the queries run on the whole table, without SQL; tests hold them to brute force.
+#: Sets too large for SQL that compares all pairs: their SQL first drops what the nearest rows rule out.
 WHOLE_SETS = ["lineitem2", "lineitem3", "lineitem4"]
 RSL_SETS = ["part2", "orders2", "lineitem2s", "lineitem3s", "lineitem4s", "user4", "supp4", "cust3", "emb2", "emb3", "emb4", "events2"]
 WEIGHTS = ([1, 2], [3, 1])
 
 for _n in ("part2", "orders2", "lineitem3"):
-    add(f"skyline_{_n}", lambda s, sf, n=_n: shown(sk.skyline(wl.SETS[n](s, sf)), n, False), wl.skyline_sql(_n) if _n != "lineitem3" else None)
+    add(f"skyline_{_n}", lambda s, sf, n=_n: shown(sk.skyline(wl.SETS[n](s, sf)), n, False), wl.skyline_sql(_n) if _n != "lineitem3" else wl.thinned_sql(_n, "skyline"))
 add("skyline_lineitem3s", lambda s, sf: shown(sk.skyline(wl.SETS["lineitem3s"](s, sf)), "lineitem3s", False), wl.skyline_sql("lineitem3s"))
 add("skyline_antijoin_part2", lambda s, sf: shown(sk.skyline_antijoin(wl.SETS["part2"](s, sf)), "part2", False), wl.skyline_sql("part2"))
 add("skyline_merge_part2", lambda s, sf: shown(sk.skyline(wl.SETS["part2"](s, sf), form="merge"), "part2", False), wl.skyline_sql("part2"))
@@ -46,11 +46,19 @@ add("dynamic_skyline_weighted_part2", lambda s, sf: shown(sk.dynamic_skyline(wl.
 for _n in ("part2", "orders2", "emb3"):
     for _c in (False, True):
         add(f"global_skyline_{'closed' if _c else 'strict'}_{_n}", lambda s, sf, n=_n, c=_c: shown(sk.global_skyline(wl.SETS[n](s, sf), wl.median_query(s, n), c), n), wl.gsl_sql(_n, _c))
+_many = [[26, 94995], [10, 91000], [40, 99000]]
+add("dynamic_skylines_part2", lambda s, sf: shown(sk.dynamic_skyline(wl.SETS["part2"](s, sf), queries_from(s, _many)), "part2"), wl.dsl_sql("part2", _many))
+add("dynamic_skylines_merge_part2", lambda s, sf: shown(sk.dynamic_skyline(wl.SETS["part2"](s, sf), queries_from(s, _many), form="merge"), "part2"), wl.dsl_sql("part2", _many))
+#: General maps: two distances, and one of a sum.
+MAPS = [lambda x: F.abs(x[0] - 26), lambda x: F.abs(x[1] - 94995), lambda x: F.abs(100 * x[0] + x[1] - 97595)]
+_mapped = f"SELECT id, x1 AS y1, x2 AS y2, abs(x1 - 26) AS x1, abs(x2 - 94995) AS x2, abs(100 * x1 + x2 - 97595) AS x3 FROM ({wl.SQL['part2']})"
+add("dynamic_skyline_maps_part2", lambda s, sf: shown(sk.dynamic_skyline(wl.SETS["part2"](s, sf), wl.median_query(s, "part2"), maps=MAPS), "part2"),
+    f"WITH p AS MATERIALIZED ({_mapped}) SELECT 0::BIGINT AS qid, id, y1 AS x1, y2 AS x2 FROM p WHERE NOT EXISTS (SELECT 1 FROM p b WHERE b.x1 <= p.x1 AND b.x2 <= p.x2 AND b.x3 <= p.x3 AND (b.x1 < p.x1 OR b.x2 < p.x2 OR b.x3 < p.x3))")
 add("rsl_exact_part2", lambda s, sf: shown(rv.reverse_skyline_exact(wl.SETS["part2"](s, sf), wl.median_query(s, "part2")), "part2"), wl.rsl_sql("part2"))
 add("rsl_naive_part2", lambda s, sf: shown(rv.reverse_skyline_naive(wl.SETS["part2"](s, sf), wl.median_query(s, "part2")), "part2"), wl.rsl_sql("part2"))
 add("rsl_naive_early_part2", lambda s, sf: shown(rv.reverse_skyline_naive(wl.SETS["part2"](s, sf), wl.median_query(s, "part2"), early_stop=True), "part2"), wl.rsl_sql("part2"))
 for _n in RSL_SETS + WHOLE_SETS:
-    add(f"rsl_two_phase_{_n}", lambda s, sf, n=_n: shown(rv.reverse_skyline_two_phase(wl.SETS[n](s, sf), wl.median_query(s, n)), n), wl.rsl_sql(_n) if _n in RSL_SETS else None)
+    add(f"rsl_two_phase_{_n}", lambda s, sf, n=_n: shown(rv.reverse_skyline_two_phase(wl.SETS[n](s, sf), wl.median_query(s, n)), n), wl.rsl_sql(_n) if _n in RSL_SETS else wl.thinned_sql(_n, "reverse"))
 add("rsl_weighted_part2", lambda s, sf: shown(rv.reverse_skyline_two_phase(wl.SETS["part2"](s, sf), wl.median_query(s, "part2"), offset=Offset(*WEIGHTS)), "part2"), wl.rsl_sql("part2", spec=WEIGHTS))
 
 
@@ -67,7 +75,21 @@ def _pruned(name: str, **more):
 
 
 for _n in RSL_SETS + WHOLE_SETS:
-    add(f"rsl_pruned_{_n}", _pruned(_n), wl.rsl_sql(_n) if _n in RSL_SETS else None)
+    add(f"rsl_pruned_{_n}", _pruned(_n), wl.rsl_sql(_n) if _n in RSL_SETS else wl.thinned_sql(_n, "reverse"))
+add("rsl_pruned_weighted_part2", _pruned("part2", offset=Offset(*WEIGHTS)), wl.rsl_sql("part2", spec=WEIGHTS))
+add("rsl_pruned_rows_part2", lambda s, sf: shown(layout.pruned_reverse_skyline(layout.build_cells(wl.SETS["part2"](s, sf), target_rows=50), wl.MEDIAN["part2"]), "part2"), wl.rsl_sql("part2"))
+STORED = 7
+
+
+def _excluded(s, sf):
+    """The query is a stored row, which is left out."""
+    p = wl.SETS["part2"](s, sf)
+    r = p.df.where(F.col("id") == STORED).first()
+    return shown(layout.pruned_reverse_skyline(layout.build_cells(p, 8), [r.x1, r.x2], exclude=STORED), "part2")
+
+
+_P = f"WITH p AS MATERIALIZED (SELECT * FROM ({wl.SQL['part2']}) WHERE id <> {STORED}), q AS (SELECT 0::BIGINT AS qid, x1 AS q1, x2 AS q2 FROM ({wl.SQL['part2']}) WHERE id = {STORED}) "
+add("rsl_pruned_excluded_part2", _excluded, _P + "SELECT qid, p.id, p.x1, p.x2 FROM p, q WHERE NOT EXISTS (SELECT 1 FROM p b WHERE b.id <> p.id AND " + wl.preferred_sql(2, "b", ["q.q1", "q.q2"], ["p.x1", "p.x2"]) + ")")
 add("rsl_pruned_norecheck_part2", _pruned("part2", recheck=False), wl.rsl_sql("part2"))
 add("rsl_pruned_count_part2", _pruned("part2", mode="count"), wl.rsl_sql("part2"))
 add("rsl_pruned_onewave_part2", _pruned("part2", wave=1 << 30), wl.rsl_sql("part2"))
@@ -91,6 +113,27 @@ add("rsl_sketched_full_user4", _sketched("user4", "greedy", 8, "full"), wl.rsl_s
 add("rsl_sketched_residual_user4", _sketched("user4", "greedy", 8, "residual"), wl.rsl_sql("user4"))
 
 
+def _on_cells(name: str, k: int, method: str = "greedy", offset: Offset = Offset(), mode: str = "two_step"):
+    """Sketches of the candidates in a store clustered by id; candidates of other queries have none and are refined."""
+
+    def run(s, sf):
+        p = wl.SETS[name](s, sf)
+        q = wl.median_query(s, name)
+        path = new_path(s)
+        sketch.write_sketches(sketch.build_sketches(p, k, method, centers=rv.candidates_of(p, q).select(*p.df.columns), offset=offset), path)
+        ix = layout.build_cells(p, target_rows=100)
+        return shown(layout.sketched_reverse_skyline(ix, sketch.read_sketches(s, path), wl.MEDIAN[name], offset=offset, mode=mode), name)
+
+    return run
+
+
+for _n, _k in (("part2", 3), ("orders2", 3), ("user4", 8), ("emb3", 8), ("lineitem3", 10)):
+    add(f"rsl_cells_sketched_{_n}", _on_cells(_n, _k, "greedy" if _n != "lineitem3" else "probed"), wl.rsl_sql(_n) if _n in RSL_SETS else wl.thinned_sql(_n, "reverse"))
+add("rsl_cells_sketched_full_emb3", _on_cells("emb3", 8, mode="full"), wl.rsl_sql("emb3"))
+add("rsl_cells_sketched_weighted_part2", _on_cells("part2", 3, offset=Offset(*WEIGHTS)), wl.rsl_sql("part2", spec=WEIGHTS))
+add("rsl_sketched_weighted_part2", lambda s, sf: shown(sketch.sketched_reverse_skyline(p := wl.SETS["part2"](s, sf), sketch.build_sketches(p, 3, offset=Offset(*WEIGHTS)), wl.median_query(s, "part2"), offset=Offset(*WEIGHTS)), "part2"), wl.rsl_sql("part2", spec=WEIGHTS))
+
+
 def _stored(s, sf):
     p = wl.SETS["part2"](s, sf)
     return shown(sketch.stored_skyline_search(p, sketch.build_sketches(p, None), wl.median_query(s, "part2")), "part2")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from skyreach import sqlapi
 from skyreach import workloads as wl
 from skyreach.functions.geometry import arr_dominates, side
 from skyreach.functions.scratch import written
@@ -13,6 +14,7 @@ from skyreach.operators import reverse as rv
 from skyreach.operators import skyline as sk
 from skyreach.plans import layout
 from skyreach.sources.space import PointSpace, ordinal, scaled
+from skyreach.sqlapi import skyline_size
 from skyreach.streaming import windows as st
 
 QUERIES: dict = {}
@@ -122,7 +124,21 @@ add("math", lambda s, sf: part2(s, sf).df.select("id", F.signum((F.col("x1") - 2
     f"SELECT id, sign(x1 - 26)::BIGINT AS sg, (x1 * x1)::BIGINT AS sq, floor(log2(x2))::BIGINT AS lg, abs(x2 - 94995) AS ab FROM ({P2})")
 add("array_dominance", lambda s, sf: wl.SETS["user4"](s, sf).df.select("id", arr_dominates(F.array("x1", "x2", "x3", "x4"), F.array(*[F.lit(v).cast("long") for v in wl.MEDIAN["user4"]])).alias("beats")),
     f"SELECT id, (x1 <= 66 AND x2 <= 328304 AND x3 <= 22251 AND x4 <= 13) AND (x1 < 66 OR x2 < 328304 OR x3 < 22251 OR x4 < 13) AS beats FROM ({U4})")
-add("map_explain", lambda s, sf: part2(s, sf).df.select("id", F.map_from_arrays(F.array(F.lit("size"), F.lit("price")), F.array(F.abs(F.col("x1") - Q2[0]), F.abs(F.col("x2") - Q2[1]))).alias("m")).select("id", F.to_json(F.map_filter("m", lambda k, v: v > 10)).alias("far")), None)
+add("map_explain", lambda s, sf: part2(s, sf).df.select("id", F.map_from_arrays(F.array(F.lit("size"), F.lit("price")), F.array(F.abs(F.col("x1") - Q2[0]), F.abs(F.col("x2") - Q2[1]))).alias("m")).select("id", F.to_json(F.map_filter("m", lambda k, v: v > 10)).alias("far")),
+    f"SELECT id, '{{' || array_to_string(list_filter([CASE WHEN abs(x1 - {Q2[0]}) > 10 THEN '\"size\":' || abs(x1 - {Q2[0]}) END, CASE WHEN abs(x2 - {Q2[1]}) > 10 THEN '\"price\":' || abs(x2 - {Q2[1]}) END], lambda x: x IS NOT NULL), ',') || '}}' AS far FROM ({P2})")
+add("hash_slice", lambda s, sf: rel.hash_slice(part2(s, sf).points(), 10, 2), f"SELECT id, x1, x2 FROM ({P2}) WHERE (((id % 1000003 + 1) * 7919777) % 1000003) % 10 < 2")
+add("aggregate_udf", lambda s, sf: part2(s, sf).df.groupBy("p_brand").agg(skyline_size(F.array("x1", "x2")).alias("n")), f"WITH p AS ({P2}) SELECT p_brand, count(*) AS n FROM p WHERE NOT EXISTS (SELECT 1 FROM p b WHERE b.p_brand = p.p_brand AND b.x1 <= p.x1 AND b.x2 <= p.x2 AND (b.x1 < p.x1 OR b.x2 < p.x2)) GROUP BY p_brand")
+add("tie_ratio", lambda s, sf: rel.tie_ratio(part2(s, sf).df, ["x1", "x2"]))
+
+
+def _side_cells(s, sf):
+    sqlapi.register(s)
+    return s.sql(f"SELECT side, signs[0] AS s1, signs[1] AS s2, m.lo[0] AS lo1, m.hi[1] AS hi2 FROM side_cells(array({Q2[0]}L, {Q2[1]}L)) t, LATERAL (SELECT * FROM mirrors(array({Q2[0]}L, {Q2[1]}L), array(1L, 2L), array(3L, 5L))) m")
+
+
+add("table_functions", _side_cells, f"SELECT side, CASE WHEN side % 2 = 1 THEN 1 ELSE -1 END::INTEGER AS s1, CASE WHEN side >= 2 THEN 1 ELSE -1 END::INTEGER AS s2, CASE WHEN a = 1 THEN {Q2[0]} + 1 ELSE {Q2[0]} - 3 END::BIGINT AS lo1, CASE WHEN b = 1 THEN {Q2[1]} + 5 ELSE {Q2[1]} - 2 END::BIGINT AS hi2 FROM range(4) t(side), (VALUES (1), (-1)) x(a), (VALUES (1), (-1)) y(b)")
+add("explain", lambda s, sf: rv.explain_reverse(part2(s, sf), wl.median_query(s, "part2"))[0],
+    f"WITH p AS MATERIALIZED ({P2}), g AS (" + wl.gsl_sql("part2", True).replace(f"WITH p AS MATERIALIZED ({P2}) ", "") + f") SELECT g.qid, g.id, CASE WHEN count(b.id) = 0 THEN 'member' ELSE 'blocked' END AS verdict, count(b.id) AS n_blockers FROM g JOIN p ON p.id = g.id CROSS JOIN {wl.queries_sql([Q2])} LEFT JOIN p b ON b.id <> p.id AND {_HIT} GROUP BY g.qid, g.id")
 add("json_dim", lambda s, sf: PointSpace.build(T(s, sf, "events"), [F.get_json_object("props", "$.k").cast("long"), scaled("value", 100)], id="event_id").df, "SELECT event_id AS id, (props::JSON ->> '$.k')::BIGINT AS x1, round(value * 100)::BIGINT AS x2 FROM events WHERE (props::JSON ->> '$.k') IS NOT NULL")
 add("vectors", lambda s, sf: wl.SETS["emb4"](s, sf).df, f"SELECT * FROM ({wl.SQL['emb4']})")
 add("pivot", lambda s, sf: T(s, sf, "events").groupBy("user_id").pivot("event_type", ["click", "error", "purchase", "signup", "view"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}') AS {t}" for t in ("click", "error", "purchase", "signup", "view")) + " FROM events GROUP BY user_id")

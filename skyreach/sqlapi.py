@@ -20,8 +20,19 @@ CREATE OR REPLACE TEMPORARY FUNCTION offset_of(p ARRAY<BIGINT>, c ARRAY<BIGINT>)
 """
 
 
+@F.pandas_udf("long")
+def skyline_size(points: pd.Series) -> int:
+    """How many of a group's points (arrays) no other one dominates. A group meets one task whole: for small groups only."""
+    import numpy as np
+
+    from skyreach.functions.arrays import skyline_mask
+
+    return int(skyline_mask(np.array([list(p) for p in points])).sum()) if len(points) else 0
+
+
 def register(spark: SparkSession) -> None:
-    """dominates(a, b), offset_of(p, c), mirrors(center, lo, hi) and zone_volume(points, bound) for spark.sql."""
+    """For spark.sql: dominates(a, b), offset_of(p, c), zone_volume(points, bound), the aggregate skyline_size(points), and
+    the table functions mirrors(center, lo, hi) and side_cells(q)."""
     for statement in SQL_FUNCTIONS.split(";"):
         if statement.strip():
             spark.sql(statement)
@@ -38,6 +49,17 @@ def register(spark: SparkSession) -> None:
 
     spark.udtf.register("mirrors", Mirrors)
 
+    @F.udtf(returnType="side bigint, signs array<int>, center array<bigint>")
+    class SideCells:
+        """The 2^d sides of a query point: number, and in each dimension 1 at or above the point, -1 at or below it."""
+
+        def eval(self, q: list):
+            for s in range(2 ** len(q)):
+                yield s, [1 if (s >> i) & 1 else -1 for i in range(len(q))], q
+
+    spark.udtf.register("side_cells", SideCells)
+    spark.udf.register("skyline_size", skyline_size)
+
     @F.pandas_udf("double")
     def zone_volume(points: Iterator[tuple[pd.Series, pd.Series]]) -> Iterator[pd.Series]:
         import numpy as np

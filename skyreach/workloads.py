@@ -158,6 +158,26 @@ def skyline_sql(name: str) -> str:
     return f"WITH p AS MATERIALIZED ({SQL[name]}) SELECT {out} FROM p WHERE NOT EXISTS (SELECT 1 FROM p b WHERE {le} AND ({lt}))"
 
 
+def thinned_sql(name: str, kind: str) -> str:
+    """SQL of a whole large set: 'skyline' or 'reverse'. Rows that some of the nearest ones rule out go first; what is left is
+    held against all rows, by the definition."""
+    d = dims_of(name)
+    xs = [f"x{i}" for i in range(1, d + 1)]
+    q = MEDIAN[name]
+    far = " + ".join(xs if kind == "skyline" else [f"abs({x} - {v})" for x, v in zip(xs, q)])
+    if kind == "skyline":
+        near = test = " AND ".join(f"b.{x} <= p.{x}" for x in xs) + " AND (" + " OR ".join(f"b.{x} < p.{x}" for x in xs) + ")"
+    else:
+        near = " AND ".join(f"b.{x} BETWEEN least({v}, p.{x}) AND greatest({v}, p.{x})" for x, v in zip(xs, q))
+        near += " AND (" + " OR ".join(f"b.{x} <> {v}" for x, v in zip(xs, q)) + ") AND (" + " OR ".join(f"b.{x} <> p.{x}" for x in xs) + ")"
+        test = "b.id <> p.id AND " + preferred_sql(d, "b", [str(v) for v in q], [f"p.{x}" for x in xs])
+    shown = ", ".join([*(["0::BIGINT AS qid"] if kind == "reverse" else []), *[f"p.{x}" for x in xs]])
+    return (
+        f"WITH whole AS MATERIALIZED ({SQL[name]}), n AS MATERIALIZED (SELECT * FROM whole ORDER BY {far}, id LIMIT 1000), c AS MATERIALIZED (SELECT * FROM whole p WHERE NOT EXISTS (SELECT 1 FROM n b WHERE {near})) "
+        f"SELECT {shown} FROM c p WHERE NOT EXISTS (SELECT 1 FROM whole b WHERE {test})"
+    )
+
+
 def gsl_sql(name: str, closed: bool, rows: list[list[int]] | None = None) -> str:
     rows = rows or [MEDIAN[name]]
     d = len(rows[0])

@@ -59,7 +59,7 @@ add("wrong_answers_part2", lambda s, sf: ms.wrong_answers(p := wl.SETS["part2"](
 
 # Updates: the last events of the stream come in as inserts.
 
-N_CHANGES = 20
+N_CHANGES = 4
 
 
 def _events(s, sf):

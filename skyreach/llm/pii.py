@@ -122,7 +122,8 @@ def find_pii(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_su
     words = docs.select(F.explode(F.split(F.lower(F.col(text)), r"[^\p{L}]+")).alias("term")).where(F.length("term") >= 3)
     counted = _counts(words, wanted)
     n = F.broadcast(counted.where(F.col("term").isNull()).select(F.col("n_t").alias("n_all")))
-    scored = pairs.join(counted.where(F.col("term").isNotNull()), "term").crossJoin(n)
+    # A term may stand beside a third of all entities, so its count is broadcast where the counts are few enough.
+    scored = pairs.join(bounded(counted.where(F.col("term").isNotNull())), "term").crossJoin(n)
     share = F.log(F.col("n_te") * F.col("n_all") / (F.greatest("n_t", "n_te") * F.col("n_e"))) / F.log(F.greatest(F.col("n_all") / F.col("n_e"), F.lit(1.0 + 1e-9)))
     told = settle(scored.select("term", share.alias("d")).where(F.col("d") >= generalise_at).groupBy("term").agg(F.max("d").alias("d")))
     used = base.select("row_key", F.explode(F.array_distinct(_terms(F.col("text")))).alias("term")).join(bounded(told), "term")

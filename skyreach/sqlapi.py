@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType
 
 from skyreach.functions.arrays import dominated_volume
 from skyreach.plans.planner import reverse_skyline
@@ -20,7 +21,7 @@ CREATE OR REPLACE TEMPORARY FUNCTION offset_of(p ARRAY<BIGINT>, c ARRAY<BIGINT>)
 """
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def skyline_size(points: pd.Series) -> int:
     """How many of a group's points (arrays) no other one dominates. A group meets one task whole: for small groups only."""
     import numpy as np

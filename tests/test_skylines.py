@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from skyreach import experiments as ex
 from skyreach.functions import arrays as ar
 from skyreach.functions.geometry import Offset
 from skyreach.operators import maintain, sketch
@@ -214,6 +215,106 @@ def test_distributed_sketches_equal_held_ones(spark, golden, monkeypatch):
     assert far == sketch.build_sketches(golden, 2).orderBy("id").collect()
 
 
+def test_survivors_are_kept_per_partition_and_merged_in_a_tree(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = [(i, *map(int, r)) for i, r in enumerate(rng.integers(0, 1000, (30_000, 3)))]
+    df = spark.createDataFrame(rows, "id long, x1 long, x2 long, x3 long").coalesce(1)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
+    try:
+        left = df.mapInPandas(sk._survivors([], ["x1", "x2", "x3"]), df.schema).count()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    x = np.array(rows)[:, 1:]
+    assert left == int(ar.skyline_mask(x).sum())  # one partition of 30 batches leaves its skyline, not that of each batch
+    # Rows that hardly dominate one another: through the tree, and through pairs of blocks.
+    flat = [(i % 2, i, a, 400 - a + int(rng.integers(0, 3))) for i, a in enumerate(map(int, rng.integers(0, 400, 300)))]
+    want = sorted((k, i) for k, i, a, b in flat if not any(k == k2 and dom((a2, b2), (a, b)) for k2, _, a2, b2 in flat))
+    points = spark.createDataFrame(flat, "k long, id long, x1 long, x2 long")
+    for most in (7, 40):
+        monkeypatch.setattr(sk, "MERGE_ROWS", most)
+        assert sorted((r.k, r.id) for r in sk.skyline_by(points, ["k"], ["x1", "x2"]).collect()) == want
+        assert sorted((r.k, r.id) for r in sk.skyline_2d(points, ["k"], "x1", "x2").collect()) == want
+
+
+def test_windows_join_by_cells(spark):
+    rows = random_rows(31, 120, 3, 40)
+    p = frame(spark, rows)
+    q = queries_from(spark, [[20, 20, 20], [5, 30, 10]])
+    found = rv.candidates_of(p, q)
+    hits = rv.blockers(p, q, found)
+    assert "NestedLoop" not in hits._jdf.queryExecution().toString() and "CartesianProduct" not in hits._jdf.queryExecution().toString()
+    by_id = {r[0]: r[1:] for r in rows}
+    at = {0: (20, 20, 20), 1: (5, 30, 10)}
+    want = sorted((r.qid, r.id, b) for r in found.collect() for b in by_id if b != r.id and dom(off(by_id[b], by_id[r.id]), off(at[r.qid], by_id[r.id])))
+    assert sorted((r.qid, r.id, r.b_id) for r in hits.collect()) == want
+    boxes = found.select("qid", "id", *[F.col(x).alias(f"lo_{x}") for x in p.dims], *[(F.col(x) + 5).alias(f"hi_{x}") for x in p.dims])
+    inside = lambda most: sorted(map(tuple, rv.window_join(rv._blocker_side(p), boxes, [f"b_{x}" for x in p.dims], [f"lo_{x}" for x in p.dims], [f"hi_{x}" for x in p.dims], F.lit(True), most).select("qid", "id", "b_id").collect()))
+    assert inside(150_000) == inside(30) == inside(0)  # fine cells, coarse cells, shuffled cells
+
+
+def test_general_maps(spark):
+    rows = random_rows(17, 60, 2, 20)
+    maps = [lambda x: F.abs(x[0] - 7), lambda x: F.abs(x[0] + x[1] - 20)]
+    value = {r[0]: (abs(r[1] - 7), abs(r[1] + r[2] - 20)) for r in rows}
+    got = ids(sk.dynamic_skyline(frame(spark, rows), queries_from(spark, [[0, 0]]), maps=maps))
+    assert got == sorted(i for i in value if not any(dom(value[b], value[i]) for b in value))
+
+
+@pytest.mark.parametrize("d,w", [(2, ([1, 3], [2, 1])), (3, None)])
+def test_cells_with_sketches_weights_and_an_excluded_row(spark, monkeypatch, d, w):
+    monkeypatch.setattr(layout, "CATALOGUE_CELLS", 12)  # cells do not fit: blocks are opened
+    rows = random_rows(41, 70, d, 25)
+    p, offset = frame(spark, rows), Offset(*w) if w else Offset()
+    ix = layout.build_cells(p, per_dim=6 if d == 2 else 4)
+    assert ix.cells is None
+    monkeypatch.setattr(layout, "CATALOGUE_CELLS", 200_000)
+    sketches = sketch.build_sketches(p, 2, "greedy" if d == 2 else "probed", centers=p.df.where("id < 50"), offset=offset).persist()
+    q = [12] * d
+    want = brute_rsl(rows, q, w)
+    log = layout.Log()
+    assert ids(layout.pruned_reverse_skyline(ix, q, offset=offset)) == want
+    assert ids(layout.sketched_reverse_skyline(ix, sketches, q, offset=offset, log=log)) == want
+    assert ids(layout.sketched_reverse_skyline(ix, sketches, q, offset=offset, mode="full")) == want
+    assert log.counts["n_drop"] + log.counts["n_accept"] + log.counts["n_refine"] == log.counts["candidates"]
+    x = rows[9]
+    rest = brute_rsl([r for r in rows if r[0] != x[0]], x[1:], w)
+    assert ids(layout.sketched_reverse_skyline(ix, sketches, list(x[1:]), offset=offset, exclude=x[0])) == rest
+    assert ids(layout.pruned_reverse_skyline(ix, list(x[1:]), offset=offset, exclude=x[0])) == rest
+
+
+def test_tree_of_pages(spark):
+    rng = np.random.default_rng(8)
+    for d, method in ((2, "optimal"), (2, "greedy"), (3, "probed")):
+        x = rng.integers(0, 300, (900, d))
+        rows = [(i, *map(int, r)) for i, r in enumerate(x)]
+        tree = ex.Tree(x, page=256)
+        assert sorted(np.concatenate(tree.children[0]).tolist()) == list(range(900)) and len(tree.lo) > 2 and len(tree.lo[-1]) == 1
+        p, q = frame(spark, rows), queries_from(spark, [[150] * d, [10] * d])
+        runs = ex.run_queries(p, q, [1, 4, 1000], method).collect()
+        truth = {i: len(brute_rsl(rows, at)) for i, at in enumerate(([150] * d, [10] * d))}
+        assert len(runs) == 8 and all(r.n_reverse == truth[r.qid] for r in runs)  # sketches never change the answer
+        assert all(r.n_drop + r.n_accept + r.n_refine == r.n_closed for r in runs)
+        by = {(r.qid, r.k): r for r in runs}
+        for i in truth:
+            assert by[i, 0].window_pages >= by[i, 1].window_pages >= by[i, 4].window_pages >= by[i, 1000].window_pages == 0
+            assert by[i, 4].sketch_pages == by[i, 4].n_closed  # one page more for each candidate, as published
+    assert ex.run_queries(PointSpace(spark.createDataFrame([], "id long, x1 long"), 1), queries_from(spark, [[1]]), [1]).count() == 0
+
+
+def test_probed_choice_is_near_greedy():
+    rng = np.random.default_rng(6)
+    for _ in range(10):
+        o = rng.integers(1, 100, (60, 3))
+        o = o[ar.skyline_mask(o)]
+        bound = np.array([120, 120, 120])
+        for k in (1, 3, 6):
+            a, b = (ar.kept_volume(o[c(o, k, bound)], bound, "both") for c in (ar.choose_greedy, ar.choose_probed))
+            assert b >= 0.95 * a
+    count = [0]
+    ar.choose_optimal_2d(np.array([[i, 9 - i] for i in range(10)]), 3, np.array([20, 20]), counter=count)
+    assert 0 < count[0] <= 10 * 10 * 3
+
+
 def test_cells(spark, tmp_path):
     p = uniform_points(spark, 3000, 2)
     layout.write_cells(p, str(tmp_path / "c"), 6)
@@ -222,7 +323,7 @@ def test_cells(spark, tmp_path):
     log = layout.Log()
     got = ids(layout.pruned_reverse_skyline(ix, q, log=log))
     assert got == ids(rv.reverse_skyline_two_phase(p, queries_from(spark, [q])))
-    assert len(log.visits) == len(set(log.visits)) and log.cells_read < len(ix.cell)
+    assert len(log.visits) == len(set(log.visits)) and log.cells_read < len(ix.cells.key)
 
 
 def test_face_held_by_the_candidate_alone_proves_nothing(spark):

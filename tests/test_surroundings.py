@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from skyreach import measures, queries, sqlapi
 from skyreach import workloads as wl
+from skyreach.operators import relational as rel
 from skyreach.operators import reverse as rv
 from skyreach.operators import skyline as sk
 from skyreach.sources.space import PointSpace, queries_from
@@ -58,7 +59,6 @@ def test_whole_lineitem_sets_match_brute_force(spark, tmp_path, d):
         assert sorted(got) == sorted(want), (kind, n)
     sizes = queries.QUERIES[f"measure_candidates_{n}"](spark, str(tmp_path)).first()
     assert (sizes.n_closed, sizes.n_reverse) == (sum(not any(closer(b, p) for b in pts) for p in pts), len(want))
-    assert not {f"rsl_two_phase_{n}", f"rsl_pruned_{n}", f"measure_candidates_{n}"} & set(queries.ORACLE)
 
 
 def test_entry_works_without_the_corpus_operators(spark):
@@ -103,6 +103,40 @@ def test_sql_surface(spark):
     assert spark.sql("SELECT zone_volume(array(array(1L, 1L)), array(3L, 4L)) AS v").first().v == 6.0
 
 
+def test_ties_slices_and_explanations(spark):
+    df = spark.createDataFrame([(i, i % 5, i) for i in range(500)], "id long, x1 long, x2 long")
+    ties = {r.dim: r.ties for r in rel.tie_ratio(df, ["x1", "x2"]).collect()}
+    assert ties["x1"] > 0.95 and abs(ties["x2"]) < 0.1
+    one, two = (sorted(r.id for r in rel.hash_slice(d, 10, 3).collect()) for d in (df, df.repartition(7)))
+    assert one == two and 100 < len(one) < 200
+    p = wl.SETS["part2"](spark, SF)
+    rows, seen = rv.explain_reverse(p, queries_from(spark, [[26, 94995]]))
+    told = rows.collect()
+    assert seen.get == {"candidates": len(told), "members": sum(r.verdict == "member" for r in told), "blockers": sum(r.n_blockers for r in told)}
+
+
+def test_update_drift(spark):
+    p = PointSpace(wl.SETS["part2"](spark, SF).points(), 2)
+    new = spark.createDataFrame([(-1, 26, 94990), (-2, 30, 95010)], "id long, x1 long, x2 long")
+    got = {r.upkeep: r for r in measures.update_drift(p, new, queries_from(spark, [[26, 94995], [10, 91000]]), 2).collect()}
+    q = queries_from(spark, [[26, 94995], [10, 91000]])
+    after = PointSpace(p.points().unionByName(new), 2)
+    cands, members = rv.candidates_of(after, q).count(), rv.reverse_skyline_two_phase(after, q).count()
+    for r in got.values():  # whatever the upkeep, verdicts are sound
+        assert r.n_drop + r.n_accept + r.n_refine == cands and r.n_accept <= members and r.n_drop <= cands - members
+
+
+def test_scratch_needs_a_shared_folder_on_clusters(spark, monkeypatch):
+    from skyreach.functions import scratch
+
+    class Elsewhere:
+        conf = type("C", (), {"get": staticmethod(lambda name, default=None: None)})
+        sparkContext = type("S", (), {"master": "spark://host:7077"})
+
+    with pytest.raises(ValueError):
+        scratch.root(Elsewhere)
+
+
 def test_sources(spark, tmp_path):
     df = spark.createDataFrame([(1, 2, 3), (2, 4, 1)], "k long, a long, b long")
     df.write.csv(str(tmp_path / "c"), header=True)

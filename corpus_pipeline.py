@@ -37,8 +37,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """
     members, _ = jaccard_classes(docs.select("doc_id", "text"), whole_links=False)
     linked = settle(members.where(F.col("root").isNotNull()).select("root", "row_key", F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_key").alias("place")))
-    first = linked.groupBy("root").agg(F.min("place").alias("first")).select(F.col("root").alias("of"), F.col("first.row_key").alias("stays"))
-    kept = _without(docs, linked.join(first, F.col("root") == F.col("of")).where(F.col("row_key") != F.col("stays")))
+    first = linked.groupBy("root").agg(F.min("place").alias("first"), F.count("*").alias("n")).where("n > 1")
+    first = settle(first.select(F.col("root").alias("of"), F.col("first.row_key").alias("stays")))
+    kept = _without(docs, linked.join(bounded(first), F.col("root") == F.col("of")).where(F.col("row_key") != F.col("stays")))
     again = settle(docs.groupBy(row_key("doc_id", "text").alias("_again")).agg(F.count("*").alias("_n")).where("_n > 1").select("_again"))
     if not again.limit(1).count():
         return kept

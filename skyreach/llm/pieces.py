@@ -13,6 +13,7 @@ from __future__ import annotations
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -126,7 +127,7 @@ class Lattices:
         self.last = self.first + lengths
         room = np.repeat(stops, lengths) - np.arange(len(text))  # characters left in the unit
         unit = np.repeat(np.arange(len(units)), lengths)
-        src, dst, ids, w = [], [], [], []
+        edges = []  # one entry for each length of a piece, so no node occurs twice as an end within an entry
         at, h = np.arange(len(text)), np.zeros(len(text), np.uint64)
         single = np.zeros(len(text), bool)
         for n in range(1, v.longest + 1):
@@ -140,54 +141,67 @@ class Lattices:
             at, h = at[alive], h[alive]
             hit = starts.piece[place[alive]]
             got = hit >= 0
+            here, hit = at[got], hit[got]
             if n == 1:
-                single[at[got]] = True
-            src.append(at[got] + unit[at[got]])
-            dst.append(src[-1] + n)
-            ids.append(v.ids[hit[got]])
-            w.append(v.weights[hit[got]])
+                single[here] = True
+            edges.append((here + unit[here], n, v.ids[hit], v.weights[hit]))
         # Characters without a piece of their own: one edge, spelled in bytes (id -1).
         lone = np.flatnonzero(~single)
-        src.append(lone + unit[lone])
-        dst.append(src[-1] + 1)
-        ids.append(np.full(len(lone), -1, np.int32))
-        w.append(np.full(len(lone), v.byte_weight * 3))
+        edges.append((lone + unit[lone], 1, np.full(len(lone), -1, np.int32), np.full(len(lone), v.byte_weight * 3)))
         self.points = points
-        src, dst, ids, w = map(np.concatenate, (src, dst, ids, w))
-        order = np.argsort(dst, kind="stable")
-        self.src, self.dst, self.ids, w = src[order], dst[order], ids[order], w[order]
-        del src, dst, ids, order, at, h, room
-        self._filter(w, len(text) + len(units))
-
-    def _filter(self, w: np.ndarray, nodes: int) -> None:
-        """Log weight of all paths to each node, by distance from the unit's start, over all units at once."""
-        total = np.full(nodes, -np.inf)
-        total[self.first] = 0.0
-        start_of = np.zeros(nodes, np.int64)
-        start_of[self.first] = self.first
-        start_of = np.maximum.accumulate(start_of)
-        depth = self.dst - start_of[self.dst]
-        order = np.argsort(depth, kind="stable")
-        cuts = np.searchsorted(depth[order], np.arange(1, (depth.max() if len(depth) else 0) + 2))
-        for a, b in zip(cuts[:-1], cuts[1:]):
-            e = order[a:b]
-            to = self.dst[e]
-            x = total[self.src[e]] + w[e]
-            heads = np.flatnonzero(np.r_[True, to[1:] != to[:-1]])
+        del at, h, room, unit, single, lone
+        self._place(edges, len(text) + len(units))
+
+    def _place(self, edges: list[tuple], nodes: int) -> None:
+        """Lay the edges out by the distance of their end from the unit's start, those into one node side by side."""
+        depth = np.zeros(nodes, np.int64)
+        depth[self.first] = self.first
+        depth = np.arange(nodes) - np.maximum.accumulate(depth)
+        far = int(depth.max()) if nodes else 0
+        by_depth = np.argsort(depth.astype(np.uint16) if far < 1 << 16 else depth, kind="stable")
+        levels = np.r_[0, np.cumsum(np.bincount(depth, minlength=far + 1))]
+        del depth
+        self.many = np.zeros(nodes, np.int32)
+        for src, n, _, _ in edges:
+            self.many[src + n] += 1
+        size = self.many[by_depth]
+        ends = np.cumsum(size, dtype=np.int64)
+        self.head = np.empty(nodes, np.int64)
+        self.head[by_depth] = ends - size
+        total = int(ends[-1]) if nodes else 0
+        self.src, self.ids, w = np.empty(total, np.int64), np.empty(total, np.int32), np.empty(total)
+        free = self.head.copy()
+        while edges:
+            src, n, ids, weights = edges.pop(0)
+            to = src + n
+            place = free[to]
+            free[to] += 1
+            self.src[place], self.ids[place], w[place] = src, ids, weights
+        del free
+        self._filter(w, by_depth, size, ends, levels)
+
+    def _filter(self, w: np.ndarray, by_depth: np.ndarray, size: np.ndarray, ends: np.ndarray, levels: np.ndarray) -> None:
+        """Log weight of all paths to each node, a distance at a time over all units, and the share of each edge in it."""
+        total = np.zeros(len(by_depth))
+        share = np.empty(len(w))
+        for a, b in zip(levels[1:-1], levels[2:]):
+            low, high = int(ends[a] - size[a]), int(ends[b - 1])
+            many = size[a:b]
+            heads = ends[a:b] - many - low
+            x = total[self.src[low:high]] + w[low:high]
             top = np.maximum.reduceat(x, heads)
-            size = np.diff(np.r_[heads, len(x)])
-            total[to[heads]] = top + np.log(np.add.reduceat(np.exp(x - np.repeat(top, size)), heads))
-        share = np.exp(total[self.src] + w - total[self.dst])
-        run = np.cumsum(share)
-        heads = np.flatnonzero(np.r_[True, self.dst[1:] != self.dst[:-1]])
-        size = np.diff(np.r_[heads, len(share)])
-        inside = run - np.repeat(run[heads] - share[heads], size)
-        tops = np.repeat(inside[heads + size - 1], size)
-        self.head = np.zeros(nodes, np.int64)
-        self.head[self.dst[heads]] = heads
-        self.many = np.zeros(nodes, np.int64)
-        self.many[self.dst[heads]] = size
-        self.cumulative = inside / tops
+            x -= np.repeat(top, many)
+            np.exp(x, out=x)
+            whole = np.add.reduceat(x, heads)
+            total[by_depth[a:b]] = top + np.log(whole)
+            np.divide(x, np.repeat(whole, many), out=share[low:high])
+        # Sums within each node alone, so that they do not depend on what else is in the chunk.
+        heads, left = ends - size, size - 1
+        for k in range(1, int(size.max()) if len(size) else 0):
+            more = left >= k
+            heads, left = heads[more], left[more]
+            share[heads + k] += share[heads + k - 1]
+        self.cumulative = share
         self.total = total
 
     def draw(self, unit: np.ndarray, seed: np.ndarray, step_seed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -246,17 +260,15 @@ def sample_long(key: int, text: str, v: Vocabulary, seed: int, starts: Prefixes
 
 def sample_chunk(keys: list[int], texts: list[str], v: Vocabulary, seed: int, starts: Prefixes | None = None, first_units: list[int] | None = None) -> list[np.ndarray]:
     """Ids of each text. keys: what a row's random numbers depend on. first_units: texts are segments, after so many units."""
-    known: dict[str, int] = {}
-    uids, sizes = [], []
-    for t in texts:
-        own = UNITS.findall(t if first_units else " " + t) if t else []
-        uids += [known.setdefault(u, len(known)) for u in own]
-        sizes.append(len(own))
-    if not uids:
+    found = [UNITS.findall(t if first_units else " " + t) if t else [] for t in texts]
+    sizes = list(map(len, found))
+    known = dict.fromkeys(chain.from_iterable(found))
+    if not known:
         return [np.empty(0, np.int32) for _ in texts]
     lattices = Lattices(list(known), v, starts)
-    del known
-    unit = np.array(uids, np.int64)
+    known = dict(zip(known, range(len(known))))
+    unit = np.fromiter(map(known.__getitem__, chain.from_iterable(found)), np.int64, sum(sizes))
+    del known, found
     row_seed = np.array([xxhash.xxh3_64_intdigest(k.to_bytes(8, "little", signed=True), seed) for k in keys], np.uint64)
     starts = np.cumsum([0, *sizes])
     seeds = np.repeat(row_seed, sizes)
@@ -294,7 +306,7 @@ def _unit_of_node(lattices: Lattices, node: np.ndarray) -> np.ndarray:
 
 def decode(ids: list[int] | np.ndarray, v: Vocabulary) -> bytes:
     """The UTF-8 text of a segmentation; the space that encoding puts first is taken off."""
-    return b"".join([v.surfaces[i] for i in ids])[1:]
+    return b"".join(map(v.surfaces.__getitem__, ids))[1:]
 
 
 def encode_sampled(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_id", text: str = "text", seed: int = 17, keep: list[str] | None = None) -> DataFrame:

@@ -101,6 +101,12 @@ def bounded(df: DataFrame, rows: int = BROADCAST_ROWS, most_bytes: int = BROADCA
     return F.broadcast(df) if seen.n <= rows and seen["size"] <= most_bytes else df
 
 
+def at_most(df: DataFrame, rows: int) -> DataFrame:
+    """df settled; of more rows than the bound those of the smallest row hash stay, whatever the partitions are."""
+    whole = settle(df)
+    return settle(whole.orderBy(F.xxhash64(*whole.columns)).limit(rows)) if whole.limit(rows + 1).count() > rows else whole
+
+
 def row_key(*cols: Column | str) -> Column:
     """64-bit key of a row's id and text: repeated rows share it, other rows practically never."""
     return F.xxhash64(*cols)

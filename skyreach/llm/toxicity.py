@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skyreach.llm.common import compact_batches, settle, slices
+from skyreach.llm.common import at_most, compact_batches, settle, slices
 
 WORD = re.compile(r"[^\W\d_]+")
 PREFIX = 5
@@ -166,7 +166,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", t
     """One row per row: doc_id, held_out, score, predicted, n_segments (significant ones).
 
     Rows whose crc32 of the id as text leaves 1 modulo 3 are held out: their labels are never read. The model is fitted
-    on at most fit_rows of the other labelled rows, chosen by a hash of the id. Null ids are not held out and never
+    on at most fit_rows of the other labelled rows, chosen by a hash of the id, and of the row where ids repeat. Null ids are not held out and never
     labelled; null and empty texts have no segments and get the lowest score; repeated rows are scored alike; with no
     usable labels every score is 0. Empty tables give no rows.
     """
@@ -175,7 +175,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", t
     known = labels.select(F.col("doc_id").alias("known"), F.col(label).cast("int").alias("toxic"))
     usable = known.where(F.col("known").isNotNull() & F.col("toxic").isin(0, 1) & (F.crc32(F.col("known").cast("string").cast("binary")) % 3 != 1))
     picked = settle(usable.groupBy("known").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("known"), "known").limit(fit_rows))
-    train = settle(rows.join(F.broadcast(picked), F.col("doc_id") == F.col("known")).select("text", "toxic"))
+    train = at_most(rows.join(F.broadcast(picked), F.col("doc_id") == F.col("known")).select("text", "toxic"), fit_rows)
     scanner = fit_scanner(train)
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -13,7 +13,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from skyreach.llm import chat, jaccard, licenses, pieces, pii, registry, rules, shards, toxicity, weak, winnow
+from skyreach.llm import chat, common, jaccard, licenses, pieces, pii, registry, rules, shards, toxicity, weak, winnow
 from skyreach.llm.graph import components
 
 SF = "/root/testdata/sf0.001"
@@ -540,6 +540,16 @@ def test_toxicity(spark):
     assert toxicity.score_toxicity(empty(spark), lab).count() == 0
 
 
+def test_samples_are_bounded_where_an_id_repeats(spark):
+    """One labelled id of many rows does not pass the bound of a sample, and which rows stay does not depend on partitions."""
+    rows = spark.createDataFrame([(7, f"word{i} " * 30) for i in range(400)], "doc_id long, text string")
+    some = lambda parts: sorted(r.text for r in common.at_most(rows.repartition(parts), 50).collect())
+    assert len(some(1)) == 50 and some(1) == some(7) and common.at_most(rows, 400).count() == 400
+    lab = spark.createDataFrame([(7, 1, 1)], "doc_id long, quality int, toxic int")
+    assert toxicity.score_toxicity(rows, lab, fit_rows=20).count() == 400
+    assert weak.classify(rows, lab, fit_rows=20, label_rows=20).count() == 400
+
+
 # Weak labels
 
 

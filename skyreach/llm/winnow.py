@@ -6,8 +6,8 @@ is kept, so each window that occurs in a document shares an aligned fingerprint
 and every hit is extended word by word to both sides; only matching runs of at least a window count, so hash collisions
 have no effect. Shorter items are fingerprinted with k = their own length, at every position.
 
-A bitmap of the benchmark's fingerprints (fixed size, whatever the benchmark's) drops nearly all document fingerprints
-before they become rows. Native: built-in functions only.
+A bitmap of the benchmark's fingerprints, of about eight bits each, drops most document fingerprints before they become
+rows; it grows with the benchmark up to 2 MB, past which it drops fewer and no result changes. Native: built-in functions only.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from skyreach.llm.common import ascii_lower, bounded, row_key, settle
 
 SEPARATORS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-BITMAP_WORDS = 1024  # of 64 bits
+BITMAP_WORDS, BITMAP_MOST = 1 << 10, 1 << 18  # of 64 bits: at least, at most
 
 
 def words_of(text: Column) -> Column:
@@ -42,7 +42,7 @@ def _mark(words: Column, k: int, need: int):
     return mark
 
 
-def _selected(hashes: Column, window: int, bitmap: Column | None = None) -> Column:
+def _selected(hashes: Column, window: int, bitmap: tuple[Column, int] | None = None) -> Column:
     """0-based positions of the leftmost minimum of each window, distinct; with a bitmap, of those minima that it has."""
     spots = F.when(F.size(hashes) >= window, F.sequence(F.lit(1), F.size(hashes))).otherwise(F.array().cast("array<int>"))
     if bitmap is not None:  # first, as it leaves few positions
@@ -61,19 +61,23 @@ def _around(words: Column, p: Column, k: int, reach: int) -> tuple[Column, Colum
     return F.slice(words, p - left + 1, left), F.slice(words, p + 1, k), F.slice(words, p + F.lit(k + 1), reach)
 
 
-def _bit(h: Column, bitmap: Column) -> Column:
+def _bit(h: Column, bitmap: tuple[Column, int]) -> Column:
     """The bitmap's bit for a hash: the low 6 bits choose the bit, the next ones the word."""
-    word = F.element_at(bitmap, (F.shiftright(h, 6).bitwiseAND(F.lit(BITMAP_WORDS - 1)) + 1).cast("int"))
+    bits, n = bitmap
+    word = F.element_at(bits, (F.shiftright(h, 6).bitwiseAND(F.lit(n - 1)) + 1).cast("int"))
     return F.getbit(word, h.bitwiseAND(F.lit(63)).cast("int")) == 1
 
 
-def _bitmap(marks: DataFrame) -> Column:
-    """At most 64 * BITMAP_WORDS distinct slots reach the driver, however large the benchmark is."""
-    slots = marks.select(F.col("h").bitwiseAND(F.lit(64 * BITMAP_WORDS - 1)).alias("s")).distinct().collect()
-    bits = [0] * BITMAP_WORDS
-    for r in slots:
-        bits[r.s >> 6] |= 1 << (r.s & 63)
-    return F.array(*[F.lit(b - (1 << 64) if b >> 63 else b).cast("long") for b in bits])
+def _bitmap(marks: DataFrame) -> tuple[Column, int]:
+    """The bitmap as one literal, and its number of words. Put together on the executors; at most BITMAP_MOST words travel."""
+    n, total = BITMAP_WORDS, marks.count()
+    while n < BITMAP_MOST and 64 * n < 8 * total:
+        n *= 2
+    words = marks.groupBy(F.shiftright("h", 6).bitwiseAND(F.lit(n - 1)).alias("at")).agg(F.expr("bit_or(shiftleft(1L, CAST(h & 63 AS INT)))").alias("bits"))
+    bits = [0] * n
+    for r in words.collect():
+        bits[r["at"]] = r["bits"]
+    return F.split(F.lit(",".join(map(str, bits))), ",").cast("array<bigint>"), n
 
 
 def _matched_left(a: Column, b: Column, reach: int) -> Column:

@@ -299,6 +299,20 @@ def test_winnowing(spark, alphabet, seed):
     assert winnow.decontaminate(docs(spark, texts), bench.limit(0)).where("contaminated").count() == 0
 
 
+def test_winnowing_bitmap_grows_with_the_benchmark(spark, monkeypatch):
+    """Every fingerprint has its bit, few others have, and a bitmap at its largest size loses no hit."""
+    marks = spark.range(20_000).select(F.xxhash64("id").alias("h"))
+    bits, n = winnow._bitmap(marks)
+    share = lambda ids: ids.select(F.avg(winnow._bit(F.xxhash64("id"), (bits, n)).cast("int"))).first()[0]
+    assert n == 4096 and share(spark.range(20_000)) == 1 and share(spark.range(50_000, 90_000)) < 0.1
+    monkeypatch.setattr(winnow, "BITMAP_WORDS", 1)
+    monkeypatch.setattr(winnow, "BITMAP_MOST", 1)
+    items = [(1, " ".join(f"w{i}" for i in range(400)))]
+    texts = ["x " + items[0][1][700:1000] + " y", "w1 w2 w3 w4 w5 w6 w7 w8 w9 y", " ".join(f"v{i}" for i in range(300)), "w1"]
+    out = winnow.decontaminate(docs(spark, texts), spark.createDataFrame(items, "item_id long, text string")).where("doc_id is not null").collect()
+    assert all((r.n_words, r.n_hit, list(r.item_ids)) == brute_hits(texts[r.doc_id], items) for r in out)
+
+
 # Sharding
 
 

@@ -339,3 +339,33 @@ def test_generators_and_queries_do_not_depend_on_partitions(spark):
     assert sample_queries(a, 5).collect() == sample_queries(b, 5).collect()
     r = a.df.agg(*[F.min(c) for c in a.dims], *[F.max(c) for c in a.dims]).first()
     assert min(r) >= 0 and max(r) <= 10_000
+
+
+@pytest.mark.parametrize("bound", [8_000_000, 1])
+def test_copies_are_the_whole_skyline(spark, monkeypatch, bound):
+    """Rows that share their coordinates are settled by each other, in memory and beyond its bound."""
+    rows = [(i, *GOLDEN[i % 8][1:]) if i < 12 else (i, *[(7, 9), (30, 4)][i % 2]) for i in range(13)]
+    p = PointSpace(spark.createDataFrame(rows, "id long, x1 long, x2 long"), 2)
+    assert brute_rsl(rows, Q) == ids(rv.reverse_skyline_exact(p, queries_from(spark, [Q])))
+    for early in (False, True):
+        assert brute_rsl(rows, Q) == ids(rv.reverse_skyline_naive(p, queries_from(spark, [Q]), early))
+    monkeypatch.setattr(rv, "IN_MEMORY_VALUES", bound)
+    for k in (None, 1, 3):
+        for r in sketch.build_sketches(p, k).collect():
+            o = {b[0]: off(b[1:], r.center) for b in rows if b[0] != r.id}
+            want = {i for i in o if not any(dom(x, o[i]) for x in o.values())}
+            got = {m.id: tuple(m.o) for m in r.sketch}
+            assert (r.m, r.complete, len(got)) == (len(want), len(got) == len(want), min(len(want), k or 99))
+            assert set(got) <= want and all(o[i] == got[i] for i in got)
+
+
+def test_copies_need_no_look_at_other_spots():
+    x = np.repeat(np.array([[1, 2], [3, 4], [5, 5]]), [3, 2, 1], axis=0)
+    spots = ar.Spots(np.arange(6), x)
+    copies, others = spots.around(1, x[1])
+    assert copies.tolist() == [0, 2] and not len(others)
+    copies, others = spots.around(3, x[3], gone=4)
+    assert not len(copies) and spots.x[others].tolist() == [[1, 2], [5, 5]]
+    copies, others = spots.around(9, np.array([5, 5]))
+    assert copies.tolist() == [5]
+    assert len(sketch.choose(np.arange(5), np.zeros((5, 2)), 3, "optimal", np.ones(2), 9)) == 3

@@ -174,3 +174,11 @@ def test_queries_as_a_stream(spark, tmp_path):
 
 def test_expected_size():
     assert measures.expected_skyline_size(20_000, 2) == pytest.approx(9.903, abs=1e-3)
+
+
+def test_table_functions_read_a_given_table(spark):
+    from skyreach.queries_ops import QUERIES
+
+    rows = QUERIES["op_table_functions"](spark, "/root/testdata/sf0.001")
+    assert any("part.parquet" in f for f in rows.inputFiles())
+    assert rows.count() == 16 * spark.read.parquet("/root/testdata/sf0.001/part.parquet").count()

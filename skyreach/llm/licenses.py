@@ -1,12 +1,14 @@
 """License scans by conditional compression.
 
 Words within a few lengths of the longest template from a license keyword are searched, for every template in windows of
-its size that hold enough of its words. A diff of words must find nearly all words of the template; what is missing and what
-stands between is reported. Names and version numbers of licenses are not open to differences: each that the template has
-must be found, and no other may stand between, so that version 2 is not taken for version 3, nor a lesser license for the
-general one. The words from the first to the last of these, so no text around them, are compressed by
-zstandard without a dictionary and with the template as raw dictionary; what that saves must reach the least share of what
-it saves on the template itself. What remains of a window, and of the text, is searched again.
+its size; windows that hold too few of its words for any wording are left out unread. Each window is compressed by zstandard
+without a dictionary and with the template as raw dictionary, and what that saves, as a share of what it saves on the
+template itself, decides which windows are candidates of which template: those of the least share, the greatest first.
+An exact check follows: a diff of words must find nearly all words of the template; what is missing and what stands between
+is reported. Names and version numbers of licenses are not open to differences: each that the template has must be found,
+and no other may stand between, so that version 2 is not taken for version 3, nor a lesser license for the general one.
+The words from the first to the last of these, so no text around them, must reach the least share again. What remains of a
+window, and of the text, is searched again by the same steps.
 """
 
 from __future__ import annotations
@@ -146,19 +148,48 @@ class Scanner:
         for a in sorted({int(s) // most * most for s in fit}):
             yield a, min(a + 2 * most, total)
 
-    def _hits(self, text: str, words: list[tuple[str, int, int]], least_gain: float, coverage: float) -> Iterator[tuple]:
-        """Every confirmed wording among the words, of all templates; overlapping ones too."""
-        plain = [w for w, _, _ in words]
-        present = frozenset(plain)
-        numbers = np.fromiter((self.number.get(w, 0) for w in plain), np.int64, len(plain))
+    def _compresses(self, text: str, words: list[tuple[str, int, int]], k: int, least_gain: float, coverage: float) -> float:
+        """Gain of the template on the text of the words; 0 where it is below the least, or the words are too few.
+
+        Short templates save few bytes, which the coding of the text around may hide: parts down to the template's size
+        are then compressed each for itself.
+        """
+        n = len(self.words[k])
+        if not words or len(words) < coverage * n:
+            return 0.0
+        for size in (len(words), int((3 - coverage) * n) + 1, n):
+            size = min(size, len(words))
+            for i in range(0, len(words) - size + 1, size // 8 + 1 if size < len(words) else 1):
+                gain = self.gain(text[words[i][1] : words[i + size - 1][2]], k)
+                if gain >= least_gain:
+                    return gain
+        return 0.0
+
+    def _candidates(self, text: str, words: list[tuple[str, int, int]], least_gain: float, coverage: float) -> Iterator[tuple[int, list[tuple[int, int]]]]:
+        """Templates and their windows that the template as dictionary compresses, the greatest gain first."""
+        present = frozenset(w for w, _, _ in words)
+        numbers = np.fromiter((self.number.get(w, 0) for w, _, _ in words), np.int64, len(words))
+        found = []
         for k in range(len(self.templates)):
             if not self.must[k] <= present:
                 continue
-            todo = list(self._windows(np.concatenate([[0], np.cumsum(self.known[k][numbers])]), k, coverage))
+            windows = self._windows(np.concatenate([[0], np.cumsum(self.known[k][numbers])]), k, coverage)
+            gains = [(g, w) for w in windows if (g := self._compresses(text, words[w[0] : w[1]], k, least_gain, coverage))]
+            if gains:
+                gains.sort(key=lambda e: (-e[0], e[1]))
+                found.append((-gains[0][0], k, [w for _, w in gains]))
+        for _, k, windows in sorted(found):
+            yield k, windows
+
+    def _hits(self, text: str, words: list[tuple[str, int, int]], least_gain: float, coverage: float) -> Iterator[tuple]:
+        """Every confirmed wording among the words, of all templates; overlapping ones too."""
+        plain = [w for w, _, _ in words]
+        for k, windows in self._candidates(text, words, least_gain, coverage):
+            todo = windows[::-1]
             most = int((3 - coverage) * len(self.words[k])) + 1
             while todo:
                 a, b = todo.pop()
-                if b - a < coverage * len(self.words[k]):
+                if (a, b) not in windows and not self._compresses(text, words[a:b], k, least_gain, coverage):
                     continue
                 hit = self._match(plain[a:b], k, coverage)
                 if not hit:

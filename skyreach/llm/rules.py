@@ -1,10 +1,11 @@
 r"""Quality rules, and an isolation forest on their statistics.
 
-Words are runs of characters other than ASCII space. The forest grows from a bounded, hash-chosen sample of rows labelled
-good, so that rows unlike them isolate soon; a row's score is 2 ** (-mean path length / expected length), higher for
-anomalous rows. Whatever the base rules reject is rejected; of the others those whose score exceeds a threshold are. The
-threshold is calibrated on other rows labelled good: about `max_loss` of them exceed it. With fewer than 100 such rows
-the forest grows from any rows and rejects nothing.
+Words are runs of characters other than ASCII space. The forest grows from rows labelled good, so that rows unlike them
+isolate soon: every tree draws its own 256 rows, as the method has it, from all of one half of them. A row's score is
+2 ** (-mean path length / expected length), higher for anomalous rows. Whatever the base rules reject is rejected; of the
+others those whose score exceeds a threshold are. The threshold is an exact quantile of the scores of all rows labelled good
+of the other half: `max_loss` of them exceed it. With fewer than 100 rows labelled good the trees draw from all rows that the
+base rules let pass, and reject nothing.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skyreach.llm.common import compact_batches, settle, slices
+from skyreach.llm.common import compact_batches, quantile_higher, settle, slices
 
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_letters", "n_digits", "n_marks", "n_pipes", "n_lines"]
 FEATURES = ["words", "word_length", "symbols", "dup_lines", "repeats", "upper", "digits", "marks", "pipes", "line_length"]
@@ -110,15 +111,15 @@ class Forest:
     """Random axis-parallel splits; every tree is arrays of feature, cut, left child (right is next) and leaf length.
 
     Cuts are drawn from the rows' range widened by a margin, so that a value never seen in the sample can be split off
-    even where the sample is constant.
+    even where the sample is constant. `drawn`: the rows of each tree; `span`: of each feature, over all rows drawn from.
     """
 
-    def __init__(self, x: np.ndarray, trees: int = 200, sample: int = 256, seed: int = 11) -> None:
+    def __init__(self, drawn: list[np.ndarray], span: np.ndarray, seed: int = 11) -> None:
         rng = np.random.default_rng(seed)
-        self.size = min(sample, len(x))
+        self.size = len(drawn[0]) if drawn else 0
         self.depth = int(np.ceil(np.log2(max(self.size, 2)))) + 4
-        self.margin = np.maximum(0.1 * np.ptp(x, axis=0), MARGIN) if len(x) else MARGIN
-        self.trees = [self._grow(x[rng.choice(len(x), self.size, replace=False)], rng) for _ in range(trees if self.size else 0)]
+        self.margin = np.maximum(0.1 * span, MARGIN)
+        self.trees = [self._grow(x, rng) for x in drawn]
 
     def _grow(self, x: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, ...]:
         feature, cut, left, length = [0], [0.0], [0], [0.0]
@@ -150,37 +151,61 @@ class Forest:
         return 2.0 ** (-total / len(self.trees) / max(float(_expected(self.size)), 1e-9))
 
 
-def bounded_sample(df: DataFrame, rows: int, key: str = "doc_id") -> DataFrame:
-    """At most `rows` rows, chosen by a hash of the key, so whatever the partitions are."""
-    return df.orderBy(F.xxhash64(key), key).limit(rows)
+TREES, DRAWN = 200, 256
 
 
-def apply_rules(docs: DataFrame, labels: DataFrame | None, doc_id: str = "doc_id", text: str = "text", good: str = "quality", fit_rows: int = 20_000, label_rows: int = 20_000, max_loss: float = 0.005) -> DataFrame:
+def _matrix(rows: list) -> np.ndarray:
+    return features(np.array([[r[c] for c in COUNTS] for r in rows], np.float64).reshape(-1, len(COUNTS)).T)
+
+
+def _spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        if batch.num_rows:
+            x = features(np.array([c.to_numpy() for c in batch.columns]))
+            yield pa.RecordBatch.from_arrays([pa.array([v.tolist()]) for v in (x.min(axis=0), x.max(axis=0))], names=["low", "high"])
+
+
+def grow_forest(rows: DataFrame, seed: int = 11) -> Forest:
+    """A forest of rows with COUNTS: TREES draws of DRAWN rows each, without replacement, from all of them; fewer rows are
+    all of every tree. Of more rows than the trees take together, draws do not overlap: they are the rows of smallest hash."""
+    want = TREES * DRAWN
+    drawn = _matrix(rows.orderBy(F.xxhash64("doc_id", F.lit(seed)), F.xxhash64(*COUNTS)).limit(want).collect())
+    if not len(drawn):
+        return Forest([], np.zeros(len(FEATURES)))
+    ends = rows.select(*COUNTS).mapInArrow(_spans, "low array<double>, high array<double>")
+    low, high = ([f(F.get(side, i)).alias(f"{side}{i}") for i in range(len(FEATURES))] for side, f in (("low", F.min), ("high", F.max)))
+    r = ends.agg(*low, *high).first()
+    span = np.array([r[f"high{i}"] - r[f"low{i}"] for i in range(len(FEATURES))])
+    rng = np.random.default_rng(seed)
+    size = min(DRAWN, len(drawn))
+    apart = len(drawn) == want
+    mixed = rng.permutation(len(drawn))
+    return Forest([drawn[mixed[t * size : (t + 1) * size] if apart else rng.choice(len(drawn), size, replace=False)] for t in range(TREES)], span, seed)
+
+
+def apply_rules(docs: DataFrame, labels: DataFrame | None, doc_id: str = "doc_id", text: str = "text", good: str = "quality", max_loss: float = 0.005) -> DataFrame:
     """One row per row: doc_id, the counts, base_failed, score (of the forest), kept.
 
-    labels has doc_id and the column `good` (1: a good text). fit_rows and label_rows bound what the forest and the
-    threshold are fitted on; statistics and scores cover all rows. Null texts have no words and fail the base rules.
-    Null ids are kept and never labelled; repeated rows are scored alike; an empty table gives no rows.
+    labels has doc_id and the column `good` (1: a good text). Statistics and scores cover all rows; the forest draws from, and
+    the threshold is set on, all rows labelled good, halved by a hash of the id. Null texts have no words and fail the base
+    rules. Null ids are kept and never labelled; repeated rows are scored alike; an empty table gives no rows.
     """
     stats = settle(rule_statistics(docs, doc_id, text))
-    matrix = lambda rows: features(np.array([[r[c] for c in COUNTS] for r in rows], np.float64).reshape(-1, len(COUNTS)).T)
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     passed = stats.where(~failed)
-    rows = []
+    clean = None
     if labels is not None:
         known = labels.where(F.col(good) == 1).select(F.col("doc_id").alias("known")).where(F.col("known").isNotNull()).distinct()
-        rows = bounded_sample(passed.join(known, passed.doc_id == known.known, "left_semi"), label_rows).collect()
-    cut = np.inf
-    if len(rows) >= 100:  # one half grows the forest, the other sets the threshold
-        forest = Forest(matrix(rows[::2]))
-        cut = float(np.quantile(forest.scores(matrix(rows[1::2])), 1 - max_loss, method="higher"))
-    else:
-        forest = Forest(matrix(bounded_sample(passed, fit_rows).collect()))
+        clean = settle(passed.join(known, passed.doc_id == known.known, "left_semi"))
+    half = F.pmod(F.xxhash64("doc_id", F.lit("half")), F.lit(2))
+    fitted = clean is not None and clean.limit(100).count() == 100
+    forest = grow_forest(clean.where(half == 0) if fitted else passed)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             counts = np.array([batch.column(i + 1).to_numpy() for i in range(len(COUNTS))])
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(forest.scores(features(counts)))], names=[*batch.schema.names, "score"])
 
-    scored = stats.mapInArrow(score, "doc_id long, " + ", ".join(f"{c} long" for c in COUNTS) + ", score double")
-    return scored.select("*", failed.alias("base_failed"), (~failed & (F.col("score") <= F.lit(cut))).alias("kept"))
+    scores = lambda rows: rows.mapInArrow(score, "doc_id long, " + ", ".join(f"{c} long" for c in COUNTS) + ", score double")
+    most = quantile_higher(settle(scores(clean.where(half == 1)).select("score")), "score", 1 - max_loss) if fitted else None
+    return scores(stats).select("*", failed.alias("base_failed"), (~failed & (F.col("score") <= F.lit(np.inf if most is None else most))).alias("kept"))

@@ -2,23 +2,24 @@
 
 Heuristic labellers vote junk, good or nothing on each text. Their votes overlap; expectation-maximisation over the counts
 of vote patterns (of all rows) estimates what each labeller votes on either class, and so a posterior of junk for every
-pattern. A linear scorer over hashed word shapes is trained on the posteriors of a bounded sample and scores all texts.
-Texts whose score passes a threshold are rejected; the threshold is at least 0.5 and lets at most about `max_loss` of
-rows labelled good be rejected.
+pattern. A linear scorer over hashed word shapes is trained on the posteriors of all rows and scores all texts: shapes are
+hashed once and written, and every step of the training sums gradients over all of them. Texts whose score passes a threshold
+are rejected; the threshold is at least 0.5 and, an exact quantile over all rows labelled good, lets at most `max_loss` of
+these be rejected.
 """
 
 from __future__ import annotations
 
 import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skyreach.llm.common import at_most, compact_batches, row_key, settle, slices
+from skyreach.llm.common import at_most, bounded, compact_batches, quantile_higher, row_key, settle, slices
 from skyreach.llm.rules import FEATURES, features, text_counts
 
 #: Labellers: feature, junk range (outside = no junk vote), good range. A value in neither gives no vote.
@@ -72,99 +73,139 @@ def fit_labellers(patterns: np.ndarray, counts: np.ndarray, n: int, rounds: int
     return post, rates
 
 
-def hashed(raw: bytes | None, seen: dict[bytes, int]) -> tuple[list[int], list[float]]:
-    """Hashed shapes of word ends, as shares of the words. seen caches hashes and is emptied when it grows large."""
+def hashed(raw: bytes | None, seen: dict[bytes, int]) -> tuple[list[int], list[int], int]:
+    """Hashed shapes of word ends, how many words have each, and the number of words. seen caches hashes and is emptied when
+    it grows large."""
     words = raw.translate(SHAPE).split() if raw else []
     if len(seen) > 100_000:
         seen.clear()
-    total: dict[int, float] = {}
+    total: dict[int, int] = {}
     for w, c in Counter([w[-4:] for w in words]).items():
         k = seen.get(w)
         if k is None:
             k = seen[w] = zlib.crc32(w) % BUCKETS
-        total[k] = total.get(k, 0.0) + c / len(words)
-    return list(total), list(total.values())
-
-
-def train_linear(rows: list[tuple[list[int], list[float]]], target: np.ndarray, rounds: int = 300, rate: float = 4.0, decay: float = 1e-5) -> tuple[np.ndarray, float]:
-    """Logistic regression on soft targets, by adaptive gradient steps over the whole bounded sample."""
-    w, b = np.zeros(BUCKETS), 0.0
-    if not rows:
-        return w, b
-    at = np.concatenate([np.array(i, np.int64) for i, _ in rows])
-    val = np.concatenate([np.array(x, np.float64) for _, x in rows])
-    row = np.repeat(np.arange(len(rows)), [len(i) for i, _ in rows])
-    sq, sb = np.full(BUCKETS, 1e-8), 1e-8
+        total[k] = total.get(k, 0) + c
+    return list(total), list(total.values()), len(words)
+
+
+HASHED = "doc_id long, row_key long, pattern long, n_words long, at array<int>, times array<int>"
+
+
+def _flat(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of a batch of HASHED: bucket, share of the words and row, one entry for each bucket of each row."""
+    at, times = batch.column("at"), batch.column("times")
+    row = np.repeat(np.arange(batch.num_rows), at.value_lengths().to_numpy(zero_copy_only=False))
+    n = np.maximum(batch.column("n_words").to_numpy(), 1)
+    return at.flatten().to_numpy(), times.flatten().to_numpy() / n[row], row
+
+
+def margins(batch: pa.RecordBatch, w: np.ndarray, b: float) -> np.ndarray:
+    at, share, row = _flat(batch)
+    return np.bincount(row, w[at] * share, batch.num_rows) + b
+
+
+def descend(evaluate: Callable[[np.ndarray], tuple[float, np.ndarray]], size: int, rounds: int = 30, memory: int = 10, least: float = 1e-6) -> np.ndarray:
+    """Where a smooth convex function is least, from its values and gradients: limited-memory quasi-Newton steps."""
+    x = np.zeros(size)
+    f, g = evaluate(x)
+    pairs: list[tuple[np.ndarray, np.ndarray]] = []
     for _ in range(rounds):
-        z = np.bincount(row, w[at] * val, len(rows)) + b
-        err = 1 / (1 + np.exp(-np.clip(z, -50, 50))) - target
-        g = np.bincount(at, err[row] * val, BUCKETS) / len(rows) + decay * w
-        gb = err.mean()
-        sq += g * g
-        sb += gb * gb
-        w -= rate * g / np.sqrt(sq) * 0.25
-        b -= rate * gb / np.sqrt(sb) * 0.25
-    return w, b
-
-
-def classify(docs: DataFrame, labels: DataFrame | None, doc_id: str = "doc_id", text: str = "text", good: str = "quality", fit_rows: int = 10_000, label_rows: int = 10_000, max_loss: float = 0.005) -> DataFrame:
+        if np.abs(g).max() < least:
+            break
+        step, used = -g, []
+        for s, y in reversed(pairs):
+            a = s @ step / (s @ y)
+            step = step - a * y
+            used.append(a)
+        step = step * (pairs[-1][0] @ pairs[-1][1] / (pairs[-1][1] @ pairs[-1][1]) if pairs else 1.0 / np.linalg.norm(g))
+        for (s, y), a in zip(pairs, reversed(used)):
+            step = step + (a - y @ step / (s @ y)) * s
+        for _ in range(20):
+            f2, g2 = evaluate(x + step)
+            if f2 <= f + 1e-4 * (g @ step):
+                break
+            step = step / 2
+        else:
+            break
+        if step @ (g2 - g) > 0:
+            pairs = [*pairs, (step, g2 - g)][-memory:]
+        x, f, g = x + step, f2, g2
+    return x
+
+
+def train_linear(rows: DataFrame, keys: np.ndarray, post: np.ndarray, decay: float = 1e-5) -> tuple[np.ndarray, float]:
+    """Logistic regression of the patterns' posteriors on all rows of HASHED (settled): weights and intercept."""
+    part = rows.select("pattern", "n_words", "at", "times").coalesce(rows.sparkSession.sparkContext.defaultParallelism)
+
+    def evaluate(x: np.ndarray) -> tuple[float, np.ndarray]:
+        w, b = x[:-1], float(x[-1])
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            g, loss, n = np.zeros(BUCKETS + 1), 0.0, 0
+            for batch in batches:
+                at, share, row = _flat(batch)
+                z = np.bincount(row, w[at] * share, batch.num_rows) + b
+                target = post[np.searchsorted(keys, batch.column("pattern").to_numpy())]
+                loss += float((np.logaddexp(0, z) - target * z).sum())
+                err = 1 / (1 + np.exp(-np.clip(z, -500, 500))) - target
+                g[:-1] += np.bincount(at, err[row] * share, BUCKETS)
+                g[-1] += err.sum()
+                n += batch.num_rows
+            yield pa.RecordBatch.from_arrays([pa.array([loss]), pa.array([n]), pa.array([g.tobytes()], pa.binary())], names=["loss", "n", "g"])
+
+        parts = part.mapInArrow(run, "loss double, n long, g binary").collect()
+        n = max(sum(r.n for r in parts), 1)
+        g = sum((np.frombuffer(r.g) for r in parts), np.zeros(BUCKETS + 1)) / n
+        g[:-1] += decay * w
+        return sum(r.loss for r in parts) / n + decay / 2 * float(w @ w), g
+
+    x = descend(evaluate, BUCKETS + 1)
+    return x[:-1], float(x[-1])
+
+
+def classify(docs: DataFrame, labels: DataFrame | None, doc_id: str = "doc_id", text: str = "text", good: str = "quality", fit_rows: int | None = None, label_rows: int | None = None, max_loss: float = 0.005) -> DataFrame:
     """One row per row: doc_id, row_key, posterior (label model), score (scorer; both: of junk), accepted.
 
-    labels has doc_id and `good`; only rows with good = 1 are used, for the threshold; 2 * fit_rows and label_rows
-    bound the rows of the samples, chosen by hashes, also where ids repeat. Null and empty texts have no words: they get the score of the intercept. Null ids are scored, not labelled.
-    Repeated rows are scored alike and count as often in the patterns. An empty table gives no rows.
+    labels has doc_id and `good`; only rows with good = 1 are used, for the threshold, from 50 of them on. Null and empty
+    texts have no words: they get the score of the intercept. Null ids are scored, not labelled. Repeated rows are scored
+    alike and count as often in the patterns and in the training. An empty table gives no rows. fit_rows and label_rows, if
+    given, bound the rows of the training (to 2 * fit_rows) and of the threshold; without them all rows count.
     """
     rows = compact_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    n = len(LABELLERS)
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache: dict[bytes, int] = {}
         for batch in slices(batches, 1):
-            c = np.array([text_counts(x) for x in batch.column(1).cast(pa.binary()).to_pylist()], np.float64).reshape(batch.num_rows, -1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(pattern_of(votes(features(c.T))))], names=["doc_id", "pattern"])
+            raws = batch.column(1).cast(pa.binary()).to_pylist()
+            c = np.array([text_counts(x) for x in raws], np.float64).reshape(len(raws), -1)
+            shapes = [hashed(x, cache) for x in raws]
+            lists = [pa.array([s[i] for s in shapes], pa.list_(pa.int32())) for i in (0, 1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(pattern_of(votes(features(c.T)))), pa.array([s[2] for s in shapes], pa.int64()), *lists], names=["doc_id", "row_key", "pattern", "n_words", "at", "times"])
 
-    seen = settle(rows.mapInArrow(look, "doc_id long, pattern long"))
+    seen = settle(rows.withColumn("row_key", row_key("doc_id", "text")).mapInArrow(look, HASHED))
     found = seen.groupBy("pattern").agg(F.count("*").alias("n")).orderBy("pattern").collect()
     keys = np.array([r.pattern for r in found], np.int64)
-    sizes = np.array([r.n for r in found], np.float64)
-    post, _ = fit_labellers(keys, sizes, n) if len(keys) else (np.zeros(0), None)
+    post, _ = fit_labellers(keys, np.array([r.n for r in found], np.float64), len(LABELLERS)) if len(keys) else (np.zeros(0), None)
+    w, b = train_linear(at_most(seen, 2 * fit_rows) if fit_rows else seen, keys, post) if len(keys) else (np.zeros(BUCKETS), 0.0)
 
-    part = min(1.0, fit_rows / max(sizes.sum(), 1.0))
-    inside = F.pmod(F.xxhash64("doc_id", F.lit("fit")), F.lit(1 << 20)) < int(part * (1 << 20)) + 1
-    chosen = at_most(rows.where(inside), 2 * fit_rows).withColumn("known", F.lit(False))
-    if labels is not None:
-        known = labels.where((F.col(good) == 1) & F.col("doc_id").isNotNull()).select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(label_rows)
-        chosen = chosen.unionByName(at_most(rows.join(F.broadcast(known), "doc_id", "left_semi"), label_rows).withColumn("known", F.lit(True)))
+    def clean(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(margins(batch, w, b))], names=["z"])
 
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache: dict[bytes, int] = {}
-        for batch in slices(batches, 1):
-            raws = batch.column(1).cast(pa.binary()).to_pylist()
-            c = np.array([text_counts(x) for x in raws], np.float64).reshape(len(raws), -1)
-            both = [hashed(x, cache) for x in raws]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(2), pa.array(pattern_of(votes(features(c.T)))), pa.array([a for a, _ in both], pa.list_(pa.int32())), pa.array([b for _, b in both], pa.list_(pa.float64()))],
-                names=["known", "pattern", "at", "val"],
-            )
-
-    sample = chosen.mapInArrow(spread, "known boolean, pattern long, at array<int>, val array<double>").toArrow().to_pydict()
-    place = {int(k): float(p) for k, p in zip(keys, post)}
-    train = [i for i, k in enumerate(sample["known"]) if not k]
-    w, b = train_linear([(sample["at"][i], sample["val"][i]) for i in train], np.array([place[sample["pattern"][i]] for i in train]))
-    margin = lambda at, val: float(w[np.array(at, np.int64)] @ np.array(val)) + b if at else b
-    clean = [margin(a, v) for a, v, k in zip(sample["at"], sample["val"], sample["known"]) if k]
-    cut = max(0.0, float(np.quantile(clean, 1 - max_loss, method="higher"))) if len(clean) >= 50 else 0.0
+    most = 0.0
+    if labels is not None:
+        known = settle(labels.where((F.col(good) == 1) & F.col("doc_id").isNotNull()).select("doc_id").distinct())
+        those = seen.join(bounded(known), "doc_id", "left_semi").select("n_words", "at", "times")
+        z = settle((at_most(those, label_rows) if label_rows else those).mapInArrow(clean, "z double"))
+        if z.limit(50).count() == 50:
+            most = max(0.0, quantile_higher(z, "z", 1 - max_loss))
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache: dict[bytes, int] = {}
-        for batch in slices(batches, 1):
-            raws = batch.column(1).cast(pa.binary()).to_pylist()
-            c = np.array([text_counts(x) for x in raws], np.float64).reshape(len(raws), -1)
-            p = pattern_of(votes(features(c.T)))
-            z = np.array([margin(*hashed(x, cache)) for x in raws])
+        for batch in batches:
+            p, z = batch.column("pattern").to_numpy(), margins(batch, w, b)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(2), pa.array(post[np.searchsorted(keys, p)] if len(p) else np.zeros(0)), pa.array(1 / (1 + np.exp(-np.clip(z, -50, 50)))), pa.array(z <= cut)],
+                [batch.column(0), batch.column(1), pa.array(post[np.searchsorted(keys, p)] if len(p) else np.zeros(0)), pa.array(1 / (1 + np.exp(-np.clip(z, -50, 50)))), pa.array(z <= most)],
                 names=["doc_id", "row_key", "posterior", "score", "accepted"],
             )
 
-    keyed = rows.withColumn("row_key", row_key("doc_id", "text"))
-    return keyed.mapInArrow(score, "doc_id long, row_key long, posterior double, score double, accepted boolean")
+    return seen.mapInArrow(score, "doc_id long, row_key long, posterior double, score double, accepted boolean")

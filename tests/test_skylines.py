@@ -1,10 +1,15 @@
 """Worked example, definitions, errata and invariances, against brute force."""
 
+from collections import Counter
+
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from skyreach import experiments as ex
+from skyreach import queries_measures
+from skyreach import workloads as wl
 from skyreach.functions import arrays as ar
 from skyreach.functions.geometry import Offset
 from skyreach.operators import maintain, sketch
@@ -301,6 +306,49 @@ def test_tree_of_pages(spark):
     assert ex.run_queries(PointSpace(spark.createDataFrame([], "id long, x1 long"), 1), queries_from(spark, [[1]]), [1]).count() == 0
 
 
+def test_tree_of_pages_counts_every_copy(spark, monkeypatch):
+    rng = np.random.default_rng(18)
+    x = np.unique(rng.integers(0, 40, (150, 2)), axis=0)
+    n = rng.choice([1, 1, 2, 3, 9], len(x))
+    tree, rows = ex.Tree(x, page=96, n=n), np.repeat(np.arange(len(x)), n)
+    total = np.zeros(len(x), np.int64)
+    for places, own in zip(tree.children[0], tree.held):
+        assert own.sum() <= 4
+        np.add.at(total, places, own)
+    assert (total == n).all()
+    plain = ex.Tree(x[rows], page=96)  # every row for itself, in the same order: the same leaves
+    assert [sorted(rows[c]) for c in plain.children[0]] == [sorted(np.repeat(c, h)) for c, h in zip(tree.children[0], tree.held)]
+    for q in ([20, 20], [0, 39], x[n > 1][0].tolist()):
+        for own in range(len(x)):
+            qo = np.abs(x[own] - q)
+            each = [plain.window_tests(int(r), qo) for r in np.flatnonzero(rows == own)]
+            # a copy at a place of its own is a row like any other, so each row alone has one outcome
+            want = sorted(Counter((pages, hit) for [(_, pages, hit)] in each).items())
+            got = Counter()
+            for c, pages, hit in tree.window_tests(own, qo):
+                got[pages, hit] += c
+            assert sorted(got.items()) == want
+    data = [(i, *map(int, x[r])) for i, r in enumerate(rows)]
+    monkeypatch.setattr(rv, "IN_MEMORY_VALUES", 3 * len(x))  # more rows than the bound, no more distinct ones
+    assert len(rows) > len(x)
+    for r in ex.run_queries(frame(spark, data), queries_from(spark, [[20, 20], x[n > 1][0].tolist()]), [1, 3]).collect():
+        at = [[20, 20], x[n > 1][0].tolist()][r.qid]
+        assert r.n_reverse == len(brute_rsl(data, at)) and r.n_drop + r.n_accept + r.n_refine == r.n_closed
+
+
+def test_experiment_sets_are_those_of_the_tables(spark):
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    for t in ("lineitem", "events"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    for d in (2, 3, 4):
+        for p, sql in ((wl.even(d, 17)(spark, sf), wl.even_sql(d, 17)), (wl.crowded(d, 3)(spark, sf), wl.crowded_sql(d, 3))):
+            assert sorted(map(tuple, p.df.select(*p.dims).collect())) == sorted(con.sql(sql).fetchall())
+    for name in ("by_d_uniform4", "by_d_clustered4", "by_k_uniform3", "by_n_uniform3_80k", "by_n_clustered3_20k"):
+        plan = queries_measures.SETS_OF[name](spark, sf).df._jdf.queryExecution().toString()
+        assert "FileScan parquet" in plan and "Range (" not in plan
+
+
 def test_probed_choice_is_near_greedy():
     rng = np.random.default_rng(6)
     for _ in range(10):

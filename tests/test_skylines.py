@@ -374,6 +374,15 @@ def test_cells(spark, tmp_path):
     assert len(log.visits) == len(set(log.visits)) and log.cells_read < len(ix.cells.key)
 
 
+def test_cells_of_many_cuts(spark):
+    p = uniform_points(spark, 900, 2)
+    rows = layout.with_cells(p, per_dim=80).toPandas()  # more cuts than are written out one by one
+    for i, digit in ((1, rows.cell // 80), (2, rows.cell % 80)):
+        by = rows.assign(digit=digit).groupby("digit")[f"x{i}"].agg(["min", "max"]).sort_index()
+        assert len(by) > 70 and (by["max"].to_numpy()[:-1] < by["min"].to_numpy()[1:]).all()
+    assert ids(layout.pruned_reverse_skyline(layout.build_cells(p, 80), [5000, 5000])) == ids(rv.reverse_skyline_two_phase(p, queries_from(spark, [[5000, 5000]])))
+
+
 def test_face_held_by_the_candidate_alone_proves_nothing(spark):
     rows = [(1, 10, 10), (2, 30, 10), (3, 30, 30)]
     p = frame(spark, rows)

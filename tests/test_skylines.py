@@ -426,3 +426,17 @@ def test_copies_need_no_look_at_other_spots():
     copies, others = spots.around(9, np.array([5, 5]))
     assert copies.tolist() == [5]
     assert len(sketch.choose(np.arange(5), np.zeros((5, 2)), 3, "optimal", np.ones(2), 9)) == 3
+
+
+def test_baseline_holds_only_rows_alone_on_their_spot(spark, monkeypatch):
+    monkeypatch.setattr(rv, "IN_MEMORY_VALUES", 1)
+    rows = [(i, *[(7, 9), (30, 4), (23, 29)][i % 3]) for i in range(9)]
+    p = PointSpace(spark.createDataFrame(rows, "id long, x1 long, x2 long"), 2)
+    for early in (False, True):
+        assert ids(rv.reverse_skyline_naive(p, queries_from(spark, [Q]), early)) == brute_rsl(rows, Q) == [2, 5, 8]
+    with pytest.raises(ValueError, match="too many"):
+        rv.reverse_skyline_naive(PointSpace(p.df.where("id < 4"), 2), queries_from(spark, [Q]))
+    monkeypatch.undo()
+    pair = [(0, 7, 9), (1, 7, 9), (2, 30, 4)]  # without row 1, row 0 is alone
+    p = PointSpace(spark.createDataFrame(pair, "id long, x1 long, x2 long"), 2)
+    assert ids(rv.reverse_skyline_naive(p, queries_from(spark, [[8, 9]], [1]))) == brute_rsl([r for r in pair if r[0] != 1], [8, 9])

@@ -428,6 +428,37 @@ def test_copies_need_no_look_at_other_spots():
     assert len(sketch.choose(np.arange(5), np.zeros((5, 2)), 3, "optimal", np.ones(2), 9)) == 3
 
 
+@pytest.mark.parametrize("method", ["random", "stride", "optimal", "greedy", "first_k"])
+def test_centers_with_copies_hold_no_other_points(spark, monkeypatch, method):
+    """Where every center has copies no point travels to the workers, and the choice is the one that choose makes."""
+
+    def never(p):
+        raise AssertionError("points were collected")
+
+    monkeypatch.setattr(sketch, "points_in_memory", never)
+    rows = [(i * 5 - 20, *[(7, 9), (30, 4), (8, 8)][i % 3]) for i in range(17)]
+    p = PointSpace(spark.createDataFrame(rows, "id long, x1 long, x2 long"), 2)
+    for k in (None, 0, 2, 4):
+        got = sketch.build_sketches(p, k, method).collect()
+        assert sorted(r.id for r in got) == sorted(r[0] for r in rows)
+        for r in got:
+            mine = np.array(sorted(b[0] for b in rows if list(b[1:]) == r.center and b[0] != r.id))
+            pick = sketch.choose(mine, np.zeros((len(mine), 2), np.int64), k, method, np.ones(2), r.id)
+            assert [m.id for m in r.sketch] == mine[pick].tolist() and all(m.o == [0, 0] for m in r.sketch)
+            assert (r.m, r.complete) == (len(mine), len(pick) == len(mine))
+    new = spark.createDataFrame([(99, 7, 9)], "id long, x1 long, x2 long")  # a center that is not a point itself
+    assert sketch.build_sketches(p, None, method, centers=new).first().m == 6
+
+
+def test_many_copies_of_a_point_are_split_into_batches():
+    import pyarrow as pa
+
+    at = pa.RecordBatch.from_pydict({"x1": [1, 2], "x2": [3, 4], "_own": [list(range(50)), [9]], "_ids": [list(range(50)), None]})
+    out = list(sketch._of_copies(2, 3, "stride", 1, most=40)([at]))
+    assert len(out) > 2 and sorted(i for b in out for i in b.column("id").to_pylist()) == list(range(50))
+    assert {r["id"]: [m["id"] for m in r["sketch"]] for b in out for r in b.to_pylist()}[20] == [0, 16, 33]
+
+
 def test_baseline_holds_only_rows_alone_on_their_spot(spark, monkeypatch):
     monkeypatch.setattr(rv, "IN_MEMORY_VALUES", 1)
     rows = [(i, *[(7, 9), (30, 4), (23, 29)][i % 3]) for i in range(9)]

@@ -471,3 +471,20 @@ def test_baseline_holds_only_rows_alone_on_their_spot(spark, monkeypatch):
     pair = [(0, 7, 9), (1, 7, 9), (2, 30, 4)]  # without row 1, row 0 is alone
     p = PointSpace(spark.createDataFrame(pair, "id long, x1 long, x2 long"), 2)
     assert ids(rv.reverse_skyline_naive(p, queries_from(spark, [[8, 9]], [1]))) == brute_rsl([r for r in pair if r[0] != 1], [8, 9])
+
+
+def test_candidates_by_spot_are_the_candidates(spark, monkeypatch):
+    """Copies do not compete: as many rows as there are distinct coordinates reach the skyline, and the rows are the same."""
+    rows = [(i, *map(int, x)) for i, x in enumerate(np.random.default_rng(2).integers(0, 9, (300, 2)))]
+    p = PointSpace(spark.createDataFrame(rows, "id long, x1 long, x2 long"), 2)
+    seen = []
+    whole = rv.global_skyline
+    monkeypatch.setattr(rv, "global_skyline", lambda s, *a: seen.append(s.df.count()) or whole(s, *a))
+    got = {}
+    for ex in (None, 7):
+        q = queries_from(spark, [[4, 4], [0, 8]], [None, ex])
+        for find in (rv.candidates_of, rv.candidates_by_spot):
+            df = find(p, q)
+            got[find] = sorted(tuple(r[c] if r[c] is not None else -1 for c in ("qid", "q1", "q2", "id", "x1", "x2", "exclude_id")) for r in df.collect())
+        assert got[rv.candidates_of] == got[rv.candidates_by_spot] and len(got[rv.candidates_of]) > 10
+    assert seen == [300, len({r[1:] for r in rows}), 300, 300]

@@ -488,3 +488,13 @@ def test_candidates_by_spot_are_the_candidates(spark, monkeypatch):
             got[find] = sorted(tuple(r[c] if r[c] is not None else -1 for c in ("qid", "q1", "q2", "id", "x1", "x2", "exclude_id")) for r in df.collect())
         assert got[rv.candidates_of] == got[rv.candidates_by_spot] and len(got[rv.candidates_of]) > 10
     assert seen == [300, len({r[1:] for r in rows}), 300, 300]
+
+
+@pytest.mark.parametrize("d", [3, 4])
+def test_kernel_keeps_what_no_row_dominates(d):
+    """The first pass, which drops rows behind a few strong ones, keeps ties and copies."""
+    rng = np.random.default_rng(d)
+    for top in (2, 5, 40):
+        x = rng.integers(0, top, (200, d))
+        assert ar.skyline_mask(x).tolist() == [not any(dom(b, a) for b in x.tolist()) for a in x.tolist()]
+        assert ar.skyline_mask(x.astype(float)).tolist() == ar.skyline_mask(x).tolist()

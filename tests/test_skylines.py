@@ -11,7 +11,8 @@ from skyreach import experiments as ex
 from skyreach import queries_measures
 from skyreach import workloads as wl
 from skyreach.functions import arrays as ar
-from skyreach.functions.geometry import Offset
+from skyreach.functions.geometry import PLAIN, Offset
+from skyreach.functions.scratch import written
 from skyreach.operators import maintain, sketch
 from skyreach.operators import reverse as rv
 from skyreach.operators import skyline as sk
@@ -498,3 +499,27 @@ def test_kernel_keeps_what_no_row_dominates(d):
         x = rng.integers(0, top, (200, d))
         assert ar.skyline_mask(x).tolist() == [not any(dom(b, a) for b in x.tolist()) for a in x.tolist()]
         assert ar.skyline_mask(x.astype(float)).tolist() == ar.skyline_mask(x).tolist()
+
+
+@pytest.mark.parametrize("weights", [None, ([1, 2], [3, 1])])
+def test_sketched_search_lets_copies_compete_once(spark, monkeypatch, weights):
+    """Distinct coordinates reach the skyline, by the exact window alone; where sketches settle all, no window is tested."""
+    rows = [(i, *[(7, 9), (30, 4), (23, 29)][i % 3]) for i in range(9)]
+    p = PointSpace(spark.createDataFrame(rows, "id long, x1 long, x2 long"), 2)
+    offset = Offset(*weights) if weights else PLAIN
+    sketches = written(sketch.build_sketches(p, 3, "greedy" if weights else "stride", offset=offset))
+    whole, seen = rv.global_skyline, []
+    monkeypatch.setattr(rv, "global_skyline", lambda s, q, *a: seen.append((s.df.count(), a[-1])) or whole(s, q, *a))
+    monkeypatch.setattr(sketch, "refine", lambda *a: pytest.fail("windows were tested"))
+    for closed in (True, False):
+        got = ids(sketch.sketched_reverse_skyline(p, sketches, queries_from(spark, [Q]), closed=closed, offset=offset))
+        assert got == brute_rsl(rows, Q, weights) == [2, 5, 8]
+    assert seen == [(3, "few")] * 2
+
+
+def test_few_rows_go_to_the_exact_window(spark, monkeypatch):
+    monkeypatch.setattr(sk, "_thinned", lambda *a: pytest.fail("few rows were sliced"))
+    rows = [(i, i % 2, *map(int, x)) for i, x in enumerate(np.random.default_rng(4).integers(0, 30, (200, 2)))]
+    df = spark.createDataFrame(rows, "id long, key long, x1 long, x2 long")
+    got = sorted(r.id for r in sk.skyline_of(df, ["key"], ["x1", "x2"], "few").collect())
+    assert got == [r[0] for r in rows if not any(b[1] == r[1] and dom(b[2:], r[2:]) for b in rows)]

@@ -337,6 +337,34 @@ def test_tree_of_pages_counts_every_copy(spark, monkeypatch):
         assert r.n_reverse == len(brute_rsl(data, at)) and r.n_drop + r.n_accept + r.n_refine == r.n_closed
 
 
+@pytest.mark.parametrize("d", [1, 2, 3, 4])
+def test_skylines_through_leaves(d):
+    """The same places as by comparing all with all, also of a tree that was laid out as arrays."""
+    rng = np.random.default_rng(d)
+    x = np.unique(rng.integers(0, 12, (600, d)), axis=0)
+    tree = ex.Tree.of_parts(ex.Tree(x, page=128, n=rng.integers(1, 4, len(x))).parts())
+    for c in [*rng.integers(-1, 13, (6, d)), x[0]]:
+        assert tree.skyline(c).tolist() == np.flatnonzero(ar.skyline_mask(np.abs(x - c))).tolist()
+        for s in range(2**d):
+            side = np.array([(s >> i) & 1 for i in range(d)], bool)
+            up, on = x >= c, x == c
+            closed = np.flatnonzero(((up == side) | on).all(axis=1) & ~on.all(axis=1))
+            strict = np.flatnonzero((up == side).all(axis=1) & ~on.any(axis=1))
+            assert tree.skyline(c, side).tolist() == closed[ar.skyline_mask(np.abs(x[closed] - c))].tolist()
+            assert tree.skyline(c, side, strict=True).tolist() == strict[ar.skyline_mask(np.abs(x[strict] - c))].tolist()
+    others = np.arange(1, len(x))
+    assert tree.skyline(x[0], but=0).tolist() == others[ar.skyline_mask(np.abs(x[others] - x[0]))].tolist()
+
+
+def test_experiment_without_a_bound_on_points(spark, monkeypatch):
+    data = np.random.default_rng(3).integers(0, 1000, (300, 2)).tolist()
+    q = queries_from(spark, [[500, 500], [100, 900]])
+    found = lambda: sorted(map(tuple, ex.run_queries(frame(spark, data), q, [1, 3]).collect()))
+    whole = found()
+    monkeypatch.setattr(rv, "IN_MEMORY_VALUES", 1)
+    assert found() == whole and len(whole) == 6
+
+
 def test_experiment_sets_are_those_of_the_tables(spark):
     sf = "/root/testdata/sf0.01"
     con = duckdb.connect()
